@@ -5,9 +5,8 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
-from hostgraph.llm import decontaminate, oracles, packing, quality, tokencount, warc
+from hostgraph.llm import decontaminate, oracles, packing, quality, rules, tokencount, warc
 from hostgraph.llm.bpe import tokenizer_path
 from hostgraph.llm.common import documents, table
 
@@ -35,6 +34,11 @@ def op8_content_addressed_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.round_trip(table(spark, sf_dir, "pages")).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
+def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = documents(spark, sf_dir)
+    return rules.QualityRules(docs).judge(docs)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {name: f for name, f in globals().items() if name.startswith("op")}
 
