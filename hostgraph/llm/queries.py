@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from hostgraph.llm import decontaminate, hmm, oracles, packing, quality, rules, tokencount, warc
+from hostgraph.llm import decontaminate, hmm, oracles, packing, quality, rules, suffixes, tokencount, warc
 from hostgraph.llm.bpe import tokenizer_path
 from hostgraph.llm.common import documents, table
 
@@ -17,6 +17,10 @@ def op1_hidden_markov_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
     return hmm.score_texts(documents(spark, sf_dir))
 
 
+def op2_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffixes.remove_repeats(documents(spark, sf_dir))
+
+
 def op3_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.digest(decontaminate.find_contamination(documents(spark, sf_dir), table(spark, sf_dir, "benchmark")))
 
