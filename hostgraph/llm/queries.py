@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from hostgraph.llm import decontaminate, hmm, oracles, packing, quality, rules, suffixes, tokencount, warc
+from hostgraph.llm import decontaminate, hmm, oracles, packing, parity, quality, rules, suffixes, tokencount, warc
 from hostgraph.llm.bpe import tokenizer_path
 from hostgraph.llm.common import documents, table
 
@@ -42,6 +42,10 @@ def op8_content_addressed_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.round_trip(table(spark, sf_dir, "pages")).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
+def op9_parity_sketch_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return parity.link_documents(documents(spark, sf_dir))
+
+
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir)
     return rules.QualityRules(docs).judge(docs)
