@@ -7,7 +7,8 @@ parts are the join's keys. d follows from the sizes, so each band of sizes has i
 documents are in one band or in two neighbouring ones, and a band's scheme serves both.
 
 Equal sets are one node. Links only have to connect what is linked, so the nodes of a key are first compared with one
-pivot, and only nodes that are still in different components are compared with one another, pair by pair.
+pivot, and only nodes that are still in different components are compared with one another: first by parity bit
+sketches, whose Hamming distance is a lower bound, too, then on their whole sets.
 """
 
 from __future__ import annotations
@@ -27,7 +28,7 @@ from hostgraph.llm.components import components
 LOW = np.uint64(0x9E3779B97F4A7C15)
 #: Members of one pivot that one task compares.
 SPREAD = 2000
-PIVOT_ROUNDS = 3
+PIVOT_ROUNDS = 2
 
 
 def shingles(data: np.ndarray, offsets: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -125,6 +126,23 @@ def sketch_keys(value: np.ndarray, bounds: np.ndarray, percent: int) -> tuple[np
     return tuple(np.concatenate(x) for x in zip(*out, strict=True))
 
 
+def bit_sketches(value: np.ndarray, bounds: np.ndarray, percent: int, lower: bool) -> list[bytes]:
+    """One parity bit sketch a set, of the length that its scheme has (its own band's, or that of the band below): 8 bits a shingle that may differ.
+
+    A shingle that only one of two sets has flips one bit, so their Hamming distance is at most their symmetric difference.
+    """
+    plan = schemes(percent)
+    size = np.diff(bounds)
+    scheme = plan.band(np.maximum(size, 1)) - (0 if lower else 1)
+    words = np.where((scheme >= 0) & (size > 0), np.array([*(-(-8 * p // 64) for p in plan.parts), 0])[scheme], 0)
+    owner = np.repeat(np.arange(len(size)), size)
+    used = words[owner] > 0
+    begin = np.cumsum(words) - words
+    bit = 64 * begin[owner[used]] + (mix(value[used] ^ np.uint64(0x2545F4914F6CDD1D)) % (64 * words[owner[used]]).astype(np.uint64)).astype(np.int64)
+    held = np.packbits((np.bincount(bit, minlength=64 * int(words.sum())) & 1).astype(bool), bitorder="little").tobytes()
+    return [held[8 * b : 8 * (b + w)] for b, w in zip(begin.tolist(), words.tolist(), strict=True)]
+
+
 def set_names(value: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Two fingerprints of each set."""
     def total(x: np.ndarray) -> np.ndarray:
@@ -302,12 +320,81 @@ def pivot_pairs(rows: DataFrame, percent: int, turn: int) -> DataFrame:
     return count.groupBy("node").agg(F.max(F.struct("keys", "a")).alias("best")).select(F.col("best.a").alias("a"), F.col("node").alias("b"))
 
 
-def all_pairs(rows: DataFrame, percent: int) -> DataFrame:
-    """Every pair of nodes in different components that share a key and may be linked by their sizes and number of shared keys."""
-    left = rows.where("lower").select("key", F.col("node").alias("a"), F.col("n").alias("m"), F.col("root").alias("other"))
-    right = rows.select("key", F.col("node").alias("b"), "n", "root", "lower")
-    met = left.join(right, "key").where("root <> other and (not lower or a < b)").where(possible(percent))
-    return met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+def sketched(texts: DataFrame, nodes: DataFrame, width: int, percent: int) -> DataFrame:
+    """``node, low, up``: the bit sketches of the given nodes, for the scheme of their own band and for the one below."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            raw = [pa.decompress(z.as_buffer(), n, codec="zstd", asbytes=True) for z, n in zip(batch.column("z"), batch.column("size").to_pylist(), strict=True)]
+            offsets = np.concatenate([[0], np.cumsum([len(x) for x in raw])]).astype(np.int64)
+            data = np.frombuffer(b"".join(raw), np.uint8)
+            for i, j in steps(offsets):
+                value, bounds = shingles(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i], width)
+                held = [pa.array(bit_sketches(value, bounds, percent, lower), pa.binary()) for lower in (True, False)]
+                yield pa.RecordBatch.from_arrays([batch.column("node").slice(i, j - i), *held], names=["node", "low", "up"])
+
+    return texts.join(nodes, "node", "left_semi").mapInArrow(run, "node long, low binary, up binary")
+
+
+def close_pairs(rows: DataFrame, sketches: DataFrame, percent: int) -> DataFrame:
+    """``a, b``: nodes of different components that share a key and whose sizes and Hamming distance allow a link.
+
+    Distances are taken inside the task that holds a key's sketches, so only pairs that may be linked become rows. A key of
+    many nodes is dealt into blocks, each pair of which is a task's work of its own.
+    """
+    many = rows.groupBy("key").agg(F.ceil(F.count("*") / F.lit(SPREAD)).cast("int").alias("blocks"))
+    dealt = rows.join(many, "key").withColumn("block", F.pmod(F.xxhash64("node", F.lit(9)), F.col("blocks")).cast("int"))
+    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).withColumns({"u": F.least("block", "other"), "v": F.greatest("block", "other")})
+    held = dealt.join(sketches, "node").select("key", "u", "v", "block", "node", "root", "n", "lower", F.when(F.col("lower"), F.col("low")).otherwise(F.col("up")).alias("sketch"))
+    plan = schemes(percent)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        waiting: pa.RecordBatch | None = None
+        for batch in batches:
+            if waiting is not None:
+                batch = pa.concat_batches([waiting, batch])
+            if not batch.num_rows:
+                continue
+            name = [batch.column(c).to_numpy() for c in ("key", "u", "v")]
+            new = np.concatenate([[True], np.any([x[1:] != x[:-1] for x in name], axis=0)])
+            first = np.flatnonzero(new)
+            out = [found(batch.slice(p, q - p), plan) for p, q in zip(first[:-1].tolist(), first[1:].tolist(), strict=True)]
+            waiting = batch.slice(first[-1])
+            yield packed(out)
+        if waiting is not None:
+            yield packed([found(waiting, plan)])
+
+    return held.repartition("key", "u", "v").sortWithinPartitions("key", "u", "v").mapInArrow(run, "a long, b long").distinct()
+
+
+def packed(parts: list[np.ndarray]) -> pa.RecordBatch:
+    both = np.concatenate([np.zeros((0, 2), np.int64), *parts])
+    return pa.RecordBatch.from_arrays([pa.array(both[:, 0]), pa.array(both[:, 1])], names=["a", "b"])
+
+
+def found(group: pa.RecordBatch, plan: Schemes) -> np.ndarray:
+    """The pairs of one group that may be linked; nodes of the group's commonest component are only compared with those of others."""
+    node, root, n, block = (group.column(c).to_numpy() for c in ("node", "root", "n", "block"))
+    lower = group.column("lower").to_numpy(zero_copy_only=False)
+    kinds, at, count = np.unique(root, return_inverse=True, return_counts=True)
+    if len(kinds) < 2 or not lower.any():
+        return np.zeros((0, 2), np.int64)
+    bits = np.frombuffer(b"".join(group.column("sketch").to_pylist()), np.uint64).reshape(len(node), -1)
+    n = n.astype(np.int64)
+    apart = group.column("u")[0].as_py() != group.column("v")[0].as_py()
+    rest = np.flatnonzero(at != count.argmax())
+    step, out = max(1, (1 << 22) // max(1, bits.size)), []
+    for k in range(0, len(rest), step):
+        i = rest[k : k + step]
+        ok = (root[i][:, None] != root[None, :]) & (lower[i][:, None] | lower[None, :])
+        if apart:
+            ok &= block[i][:, None] != block[None, :]
+        least, most = np.minimum(n[i][:, None], n[None, :]), np.maximum(n[i][:, None], n[None, :])
+        ok &= 100 * least >= plan.percent * most
+        ok &= np.bitwise_count(bits[i][:, None, :] ^ bits[None, :, :]).sum(2, dtype=np.int64) <= plan.apart(least, most)
+        x, y = np.nonzero(ok)
+        out.append(np.column_stack([np.minimum(node[i][x], node[y]), np.maximum(node[i][x], node[y])]))
+    return np.unique(np.concatenate([np.zeros((0, 2), np.int64), *out]), axis=0)
 
 
 def link_nodes(docs: DataFrame, text_column: str, width: int, percent: int) -> DataFrame:
@@ -320,7 +407,7 @@ def link_nodes(docs: DataFrame, text_column: str, width: int, percent: int) -> D
         rows = stored(unresolved(rows, roots))
         if not rows.limit(1).count():
             break
-        pairs = pivot_pairs(rows, percent, turn) if turn < PIVOT_ROUNDS else all_pairs(rows, percent)
+        pairs = pivot_pairs(rows, percent, turn) if turn < PIVOT_ROUNDS else close_pairs(rows, sketched(texts, rows.select("node").distinct(), width, percent), percent)
         pairs = pairs.select(F.least("a", "b").alias("x"), F.greatest("a", "b").alias("y"), "a", "b")
         if tested is not None:
             pairs = pairs.join(tested, ["x", "y"], "left_anti")

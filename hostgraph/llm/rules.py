@@ -238,9 +238,9 @@ def scored(body: DataFrame, models: dict[str, KneserNey], carried: list[str], le
                 arrays = [*(own.column(x) for x in carried), *(pa.array(counts[:, k], pa.int64()) for k in range(len(COUNTS))), pa.array(bad), own.column("lang"), pa.array(size), pa.array(logp)]
                 yield pa.RecordBatch.from_arrays(arrays, names=[*carried, *COUNTS, "base_failed", "lang", "length_class", "log_perplexity"])
 
-    kinds = ", ".join(f"`{x}` {body.schema[x].dataType.simpleString()}" for x in carried)
-    more = "" if bands is not None else ", " + ", ".join(f"{c} long" for c in COUNTS) + ", base_failed boolean, lang string, length_class int, log_perplexity double"
-    return body.mapInArrow(run, kinds + more)
+    kinds = [f"`{x}` {body.schema[x].dataType.simpleString()}" for x in carried]
+    more = [] if bands is not None else [*(f"{c} long" for c in COUNTS), "base_failed boolean", "lang string", "length_class int", "log_perplexity double"]
+    return body.mapInArrow(run, ", ".join([*kinds, *more]))
 
 
 class Bands:
