@@ -306,4 +306,57 @@ def all_sql() -> dict[str, str]:
     for alpha in (0.1, 0.2, 0.3):
         alphas.append(f"SELECT CAST({alpha} AS DOUBLE) AS alpha, node, value FROM ({walked('sym', RESTART, 'hosts', alpha, 3)})")
     out["alpha_sweep"] = " UNION ALL ".join(alphas)
-    return out
+    return out | relational_sql() | stream_sql()
+
+
+def relational_sql() -> dict[str, str]:
+    v = with_views
+    events = "SELECT * FROM events"
+    facts = "SELECT doc_id, source, lang, n_chars FROM documents"
+    return {
+        "filter_project": v("SELECT src, dst, CASE WHEN weight > 2 THEN 'heavy' ELSE 'light' END AS kind FROM edges WHERE weight >= 2"),
+        "join_edges_state": v("SELECT dst, sum(p) AS mass FROM edges JOIN pred ON src = host_id GROUP BY dst"),
+        "join_semi": v("SELECT * FROM lab WHERE host_id IN (SELECT src FROM edges WHERE weight >= 2)"),
+        "join_anti": v("SELECT * FROM lab WHERE host_id NOT IN (SELECT src FROM edges WHERE weight >= 2)"),
+        "join_outer": v("SELECT source, count(*) AS hosts, count(is_spam) AS labelled FROM documents FULL JOIN doc_lab ON doc_id = host_id GROUP BY source"),
+        "join_range": "SELECT low, count(*) AS n FROM (SELECT (c_custkey * 37) % 1000 / 1000 AS p FROM customer) JOIN (SELECT x / 10 AS low, (x + 1) / 10 AS high FROM (SELECT unnest(range(10)) AS x)) ON p >= low AND p < high GROUP BY low",
+        "join_asof": """SELECT b.event_id, b.user_id, b.ts, c.ts AS click_ts FROM (SELECT * FROM events WHERE event_type = 'purchase') b ASOF LEFT JOIN (SELECT user_id, ts FROM events WHERE event_type = 'click') c ON b.user_id = c.user_id AND b.ts >= c.ts""",
+        "join_interval": "SELECT b.event_id, count(*) AS clicks FROM events b JOIN events c ON b.user_id = c.user_id AND c.ts <= b.ts AND c.ts >= b.ts - INTERVAL 6 HOURS WHERE b.event_type = 'purchase' AND c.event_type = 'click' GROUP BY b.event_id",
+        "agg_distinct": v("SELECT src, count(DISTINCT dst) AS targets, max(weight) AS heaviest FROM edges GROUP BY src"),
+        "agg_rollup": f"SELECT source, lang, count(*) AS docs, CAST(sum(n_chars) AS BIGINT) AS chars FROM ({facts}) GROUP BY ROLLUP (source, lang)",
+        "agg_cube": f"SELECT source, lang, count(*) AS docs FROM ({facts}) GROUP BY CUBE (source, lang)",
+        "agg_grouping_sets": f"SELECT source, lang, count(*) AS docs FROM ({facts}) GROUP BY GROUPING SETS ((source), (lang), ())",
+        "agg_pivot": "SELECT source, " + ", ".join(f"count(*) FILTER (lang = '{x}') AS {x}" for x in ("de", "en", "es", "fr")) + f" FROM ({facts}) GROUP BY source",
+        "win_rank": f"""SELECT doc_id, CAST(row_number() OVER w AS INTEGER) AS nth, CAST(rank() OVER w AS INTEGER) AS rank, CAST(dense_rank() OVER w AS INTEGER) AS dense, CAST(ntile(4) OVER w AS INTEGER) AS quarter,
+            round(percent_rank() OVER w, 6) AS percent, round(cume_dist() OVER w, 6) AS cume FROM ({facts}) WINDOW w AS (PARTITION BY lang ORDER BY n_chars DESC, doc_id)""",
+        "win_lead_links": v("SELECT src, dst, count(*) AS n FROM order_links GROUP BY ALL"),
+        "win_running": f"SELECT event_id, count(*) OVER w AS nth, min(event_id) OVER w AS least FROM ({events}) WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING)",
+        "topk_spam_hosts": v("SELECT dst AS host_id, count(*) AS n FROM edges JOIN pred ON src = host_id WHERE p >= 0.5 GROUP BY dst ORDER BY n DESC, dst LIMIT 10"),
+        "set_union": v("SELECT host_id FROM doc_lab UNION SELECT doc_id FROM documents WHERE lang = 'en'"),
+        "set_intersect": v("SELECT host_id FROM doc_lab INTERSECT SELECT doc_id FROM documents WHERE lang = 'en'"),
+        "set_except": v("SELECT doc_id AS host_id FROM documents EXCEPT ALL SELECT host_id FROM doc_lab"),
+        "fn_string": v("SELECT page_id, host, array_to_string(string_split(host, '.')[-1:], '.') AS tld, upper(host) AS upper, translate(host, '.-', '__') AS flat, CAST(length(url) AS INTEGER) AS size FROM web_pages"),
+        "fn_date": "SELECT event_id, date_trunc('day', ts) AS day, CAST(hour(ts) AS INTEGER) AS hour, CAST(dayofyear(ts) AS INTEGER) AS nth FROM events",
+        "fn_math": v("SELECT src, dst, round(ln(weight + 1), 6) AS ln, round(log2(weight + 1), 6) AS lg, round(sqrt(weight), 6) AS root, src % 7 AS rest FROM edges"),
+        "fn_array": v("SELECT page_id, CAST(len(tokens) AS INTEGER) AS n, CAST(len(list_filter(tokens, lambda x: length(x) > 6)) AS INTEGER) AS long, CAST(len(list_distinct(tokens)) AS INTEGER) AS kinds, array_to_string(tokens[1:3], ' ') AS head FROM doc_tokens"),
+        "fn_map": f"SELECT source, count(*) AS n FROM ({facts}) GROUP BY source",
+        "fn_json": "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events",
+        "sql_recursive_reach": v("SELECT node, min(dist) AS dist FROM (SELECT 1 AS node, 0 AS dist UNION ALL SELECT dst, 1 FROM edges WHERE src = 1 UNION ALL SELECT b.dst, 2 FROM edges a JOIN edges b ON a.dst = b.src WHERE a.src = 1) GROUP BY node"),
+        "sql_surface": v("SELECT array_to_string(string_split(host, '.')[-2:], '.') AS domain, count(*) AS pages FROM web_pages GROUP BY ALL"),
+        "udtf_links": v("SELECT page_id, count(*) AS links FROM href GROUP BY page_id"),
+        "scans": " UNION ALL ".join(f"SELECT '{t}' AS name, count(*) AS n FROM {t}" for t in ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")),
+    }
+
+
+def stream_sql() -> dict[str, str]:
+    links = "SELECT event_id, ts, user_id AS src, CAST(json_extract_string(props, '$.k') AS BIGINT) AS dst FROM events"
+    return {
+        "stream_tumbling": f"SELECT date_trunc('day', ts) AS start, count(dst) AS links FROM ({links}) GROUP BY ALL",
+        "stream_sliding": f"SELECT start, count(dst) AS links FROM (SELECT dst, unnest([time_bucket(INTERVAL 6 HOURS, ts) - x * INTERVAL 6 HOURS for x in range(4)]) AS start FROM ({links})) GROUP BY start",
+        "stream_session": f"""SELECT src, min(ts) AS start, max(ts) + INTERVAL 1 HOUR AS "end", count(*) AS links FROM (SELECT src, ts, sum(new) OVER (PARTITION BY src ORDER BY ts, event_id) AS s FROM (SELECT *, CASE WHEN ts >= lag(ts) OVER (PARTITION BY src ORDER BY ts, event_id) + INTERVAL 1 HOUR
+            OR lag(ts) OVER (PARTITION BY src ORDER BY ts, event_id) IS NULL THEN 1 ELSE 0 END AS new FROM ({links}))) GROUP BY src, s""",
+        "stream_dedup": f"SELECT event_id, src, dst FROM ({links})",
+        "stream_static_join": f"SELECT src, count(*) FILTER (dst % 8 = 0) AS spam, count(*) AS links FROM ({links}) WHERE dst BETWEEN 0 AND 99 GROUP BY src",
+        "stream_edge_upkeep": f"SELECT src, dst, count(*) AS weight FROM ({links}) WHERE dst IS NOT NULL GROUP BY ALL",
+        "stream_stream_join": "SELECT b.event_id, count(*) AS clicks FROM events b JOIN events c ON b.user_id = c.user_id AND b.ts >= c.ts AND b.ts <= c.ts + INTERVAL 6 HOURS WHERE b.event_type = 'purchase' AND c.event_type = 'click' GROUP BY b.event_id",
+    }

@@ -6,11 +6,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from hostgraph.plans import core, oracles
+from hostgraph.plans import core, oracles, relational, workloads
+from hostgraph.streaming import stream
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return dict(core.QUERIES)
+    return {**core.QUERIES, **relational.QUERIES, **workloads.QUERIES, **stream.QUERIES}
 
 
 def oracle_sql() -> dict[str, str]:
