@@ -21,7 +21,7 @@ WHITE_SPACE = (0x09, 0x0A, 0x0B, 0x0C, 0x0D, 0x20, 0x85, 0xA0, 0x1680, *range(0x
 ENDINGS = ("s", "t", "re", "ve", "m", "ll", "d")
 APOSTROPHE, BLANK = 0x27, 0x20
 #: Distinct pre-tokens that a worker remembers before it starts anew.
-REMEMBERED = 700_000
+REMEMBERED = 250_000
 
 
 @functools.cache

@@ -180,7 +180,7 @@ def named(docs: DataFrame, id_column: str, text_column: str, width: int) -> Data
 
 def fresh(one: np.ndarray, size: np.ndarray, seen: set[int]) -> np.ndarray:
     """The sets that this task has not met before; what it remembers is bounded, forgetting costs repeats alone."""
-    if len(seen) > 1_000_000:
+    if len(seen) > 200_000:
         seen.clear()
     keep = []
     for k, (name, n) in enumerate(zip(one.tolist(), size.tolist(), strict=True)):
