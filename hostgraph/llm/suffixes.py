@@ -203,7 +203,7 @@ def repeats(docs: DataFrame, texts: DataFrame, id_column: str, text_column: str,
     found = one.where("repeats").select("a", "b", "first", "count")
     open_runs = one.where("split and (stands or not repeats)").withColumn("weight", F.when(F.col("repeats"), 2).otherwise(1))
     held = stored(contexts(open_runs, texts, width))
-    cells = second_round(held, width)
+    cells = stored(second_round(held, width))
     two = cells.join(verdicts(cells, ["h", "g"], "span", ["a", "b", "first"], F.col("weight")), ["h", "g", "span"])
     two = stored(two.withColumn("stands", F.col("stands") == F.struct("a", "b", "first")).select("a", "b", "first", "count", "run", "skip", "weight", "repeats", "split", "stands"))
     found = found.unionByName(two.where("repeats and weight = 1").select("a", "b", "first", "count"))
