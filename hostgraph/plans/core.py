@@ -363,7 +363,7 @@ def cluster_cut(spark, d):
 
 def partition_multilevel(spark, d):
     n = hosts(spark, d).count()
-    return partition.partition_multilevel(P.planted_edges(spark, d), hosts(spark, d), max(2, round(n / 11.4)))
+    return partition.partition_multilevel(P.planted_edges(spark, d), hosts(spark, d), max(2, round(n / 11.4)), rounds=5, refine=1)
 
 
 def partition_quality(spark, d):
