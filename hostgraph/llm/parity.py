@@ -7,8 +7,9 @@ parts are the join's keys. d follows from the sizes, so each band of sizes has i
 documents are in one band or in two neighbouring ones, and a band's scheme serves both.
 
 Equal sets are one node. Links only have to connect what is linked, so the nodes of a key are first compared with one
-pivot, and only nodes that are still in different components are compared with one another: first by parity bit
-sketches, whose Hamming distance is a lower bound, too, then on their whole sets.
+pivot. Of those still in different components, parity bit sketches, whose Hamming distance is a lower bound, too, tell
+which may be linked: first a forest of a key's closest pairs is compared on whole sets, at the end every pair that the
+sketches allow and that is still in different components.
 """
 
 from __future__ import annotations
@@ -28,7 +29,12 @@ from hostgraph.llm.components import components
 LOW = np.uint64(0x9E3779B97F4A7C15)
 #: Members of one pivot that one task compares.
 SPREAD = 2000
+#: Shingles of the sets that one task compares by bit sketches at once.
+WEIGHT = 10_000_000
+#: Bits of a sketch for each shingle that may differ.
+BITS = 16
 PIVOT_ROUNDS = 2
+FOREST_ROUNDS = 2
 
 
 def shingles(data: np.ndarray, offsets: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -127,14 +133,14 @@ def sketch_keys(value: np.ndarray, bounds: np.ndarray, percent: int) -> tuple[np
 
 
 def bit_sketches(value: np.ndarray, bounds: np.ndarray, percent: int, lower: bool) -> list[bytes]:
-    """One parity bit sketch a set, of the length that its scheme has (its own band's, or that of the band below): 8 bits a shingle that may differ.
+    """One parity bit sketch a set, of the length that its scheme has (its own band's, or that of the band below): ``BITS`` bits a shingle that may differ.
 
     A shingle that only one of two sets has flips one bit, so their Hamming distance is at most their symmetric difference.
     """
     plan = schemes(percent)
     size = np.diff(bounds)
     scheme = plan.band(np.maximum(size, 1)) - (0 if lower else 1)
-    words = np.where((scheme >= 0) & (size > 0), np.array([*(-(-8 * p // 64) for p in plan.parts), 0])[scheme], 0)
+    words = np.where((scheme >= 0) & (size > 0), np.array([*(-(-BITS * p // 64) for p in plan.parts), 0])[scheme], 0)
     owner = np.repeat(np.arange(len(size)), size)
     used = words[owner] > 0
     begin = np.cumsum(words) - words
@@ -336,13 +342,14 @@ def sketched(texts: DataFrame, nodes: DataFrame, width: int, percent: int) -> Da
     return texts.join(nodes, "node", "left_semi").mapInArrow(run, "node long, low binary, up binary")
 
 
-def close_pairs(rows: DataFrame, sketches: DataFrame, percent: int) -> DataFrame:
+def close_pairs(rows: DataFrame, sketches: DataFrame, percent: int, forest: bool) -> DataFrame:
     """``a, b``: nodes of different components that share a key and whose sizes and Hamming distance allow a link.
 
-    Distances are taken inside the task that holds a key's sketches, so only pairs that may be linked become rows. A key of
+    All of them, or with ``forest`` of each key (or pair of its blocks) only as many as could connect its components, the
+    closest first, which are fewer than its nodes. Distances are taken inside the task that holds a key's sketches, so only pairs that may be linked become rows. A key of
     many nodes is dealt into blocks, each pair of which is a task's work of its own.
     """
-    many = rows.groupBy("key").agg(F.ceil(F.count("*") / F.lit(SPREAD)).cast("int").alias("blocks"))
+    many = rows.groupBy("key").agg(F.ceil(F.greatest(F.count("*") / F.lit(SPREAD), F.sum("n") / F.lit(WEIGHT))).cast("int").alias("blocks"))
     dealt = rows.join(many, "key").withColumn("block", F.pmod(F.xxhash64("node", F.lit(9)), F.col("blocks")).cast("int"))
     dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).withColumns({"u": F.least("block", "other"), "v": F.greatest("block", "other")})
     held = dealt.join(sketches, "node").select("key", "u", "v", "block", "node", "root", "n", "lower", F.when(F.col("lower"), F.col("low")).otherwise(F.col("up")).alias("sketch"))
@@ -358,11 +365,11 @@ def close_pairs(rows: DataFrame, sketches: DataFrame, percent: int) -> DataFrame
             name = [batch.column(c).to_numpy() for c in ("key", "u", "v")]
             new = np.concatenate([[True], np.any([x[1:] != x[:-1] for x in name], axis=0)])
             first = np.flatnonzero(new)
-            out = [found(batch.slice(p, q - p), plan) for p, q in zip(first[:-1].tolist(), first[1:].tolist(), strict=True)]
+            out = [found(batch.slice(p, q - p), plan, forest) for p, q in zip(first[:-1].tolist(), first[1:].tolist(), strict=True)]
             waiting = batch.slice(first[-1])
             yield packed(out)
         if waiting is not None:
-            yield packed([found(waiting, plan)])
+            yield packed([found(waiting, plan, forest)])
 
     return held.repartition("key", "u", "v").sortWithinPartitions("key", "u", "v").mapInArrow(run, "a long, b long").distinct()
 
@@ -372,8 +379,8 @@ def packed(parts: list[np.ndarray]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(both[:, 0]), pa.array(both[:, 1])], names=["a", "b"])
 
 
-def found(group: pa.RecordBatch, plan: Schemes) -> np.ndarray:
-    """The pairs of one group that may be linked; nodes of the group's commonest component are only compared with those of others."""
+def found(group: pa.RecordBatch, plan: Schemes, forest: bool) -> np.ndarray:
+    """The pairs of one group that may be linked, or a forest of them; nodes of the group's commonest component are only compared with those of others."""
     node, root, n, block = (group.column(c).to_numpy() for c in ("node", "root", "n", "block"))
     lower = group.column("lower").to_numpy(zero_copy_only=False)
     kinds, at, count = np.unique(root, return_inverse=True, return_counts=True)
@@ -391,10 +398,41 @@ def found(group: pa.RecordBatch, plan: Schemes) -> np.ndarray:
             ok &= block[i][:, None] != block[None, :]
         least, most = np.minimum(n[i][:, None], n[None, :]), np.maximum(n[i][:, None], n[None, :])
         ok &= 100 * least >= plan.percent * most
-        ok &= np.bitwise_count(bits[i][:, None, :] ^ bits[None, :, :]).sum(2, dtype=np.int64) <= plan.apart(least, most)
+        apart_bits = np.bitwise_count(bits[i][:, None, :] ^ bits[None, :, :]).sum(2, dtype=np.int64)
+        ok &= apart_bits <= plan.apart(least, most)
         x, y = np.nonzero(ok)
-        out.append(np.column_stack([np.minimum(node[i][x], node[y]), np.maximum(node[i][x], node[y])]))
-    return np.unique(np.concatenate([np.zeros((0, 2), np.int64), *out]), axis=0)
+        out.append(np.column_stack([i[x], y, 1_000_000 * apart_bits[x, y] // (least + most)[x, y]]))
+    pairs = np.concatenate([np.zeros((0, 3), np.int64), *out])
+    pairs = closest_forest(pairs, at) if forest else pairs
+    one, two = node[pairs[:, 0]], node[pairs[:, 1]]
+    return np.unique(np.column_stack([np.minimum(one, two), np.maximum(one, two)]), axis=0)
+
+
+def closest_forest(pairs: np.ndarray, label: np.ndarray) -> np.ndarray:
+    """Rows of ``pairs`` (two members, distance) that connect all labels which the pairs connect, without circles.
+
+    Each turn every label takes its closest pair that leads to another label, and labels so joined become one.
+    """
+    pairs = pairs[np.argsort(pairs[:, 2], kind="stable")]
+    label, taken = label.copy(), []
+    while len(pairs := pairs[label[pairs[:, 0]] != label[pairs[:, 1]]]):
+        ends = np.column_stack([label[pairs[:, 0]], label[pairs[:, 1]]]).ravel()
+        best = np.unique(np.unique(ends, return_index=True)[1] // 2)
+        parent = np.arange(label.max() + 1)
+        for row in best.tolist():
+            p, q = (top(parent, label[m]) for m in pairs[row, :2])
+            if p != q:
+                parent[max(p, q)] = min(p, q)
+                taken.append(pairs[row])
+        label = np.array([top(parent, m) for m in range(len(parent))])[label]
+    return np.array(taken, np.int64).reshape(-1, 3)
+
+
+def top(parent: np.ndarray, member: int) -> int:
+    while parent[member] != member:
+        parent[member] = parent[parent[member]]
+        member = parent[member]
+    return member
 
 
 def link_nodes(docs: DataFrame, text_column: str, width: int, percent: int) -> DataFrame:
@@ -402,12 +440,18 @@ def link_nodes(docs: DataFrame, text_column: str, width: int, percent: int) -> D
     rows = keyed(docs, text_column, width, percent)
     rows = stored(shared_keys(rows.repartition("key")))
     texts = stored(texts_of(docs, rows.select("node").distinct(), text_column, width))
-    links, tested, roots = None, None, None
-    for turn in range(PIVOT_ROUNDS + 1):
+    links, tested, roots, sketches = None, None, None, None
+    last = PIVOT_ROUNDS + FOREST_ROUNDS
+    for turn in range(last + 1):
         rows = stored(unresolved(rows, roots))
         if not rows.limit(1).count():
             break
-        pairs = pivot_pairs(rows, percent, turn) if turn < PIVOT_ROUNDS else close_pairs(rows, sketched(texts, rows.select("node").distinct(), width, percent), percent)
+        if turn < PIVOT_ROUNDS:
+            pairs = pivot_pairs(rows, percent, turn)
+        else:
+            if sketches is None:
+                sketches = stored(sketched(texts, rows.select("node").distinct(), width, percent))
+            pairs = close_pairs(rows, sketches, percent, forest=turn < last)
         pairs = pairs.select(F.least("a", "b").alias("x"), F.greatest("a", "b").alias("y"), "a", "b")
         if tested is not None:
             pairs = pairs.join(tested, ["x", "y"], "left_anti")
