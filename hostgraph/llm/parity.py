@@ -343,7 +343,7 @@ def sketched(texts: DataFrame, nodes: DataFrame, width: int, percent: int) -> Da
 
 
 def close_pairs(rows: DataFrame, sketches: DataFrame, percent: int, forest: bool) -> DataFrame:
-    """``a, b``: nodes of different components that share a key and whose sizes and Hamming distance allow a link.
+    """``key, a, b``: nodes of different components that share a key and whose sizes and Hamming distance allow a link.
 
     All of them, or with ``forest`` of each key (or pair of its blocks) only as many as could connect its components, the
     closest first, which are fewer than its nodes. Distances are taken inside the task that holds a key's sketches, so only pairs that may be linked become rows. A key of
@@ -367,16 +367,17 @@ def close_pairs(rows: DataFrame, sketches: DataFrame, percent: int, forest: bool
             first = np.flatnonzero(new)
             out = [found(batch.slice(p, q - p), plan, forest) for p, q in zip(first[:-1].tolist(), first[1:].tolist(), strict=True)]
             waiting = batch.slice(first[-1])
-            yield packed(out)
+            yield packed(name[0][first[:-1]], out)
         if waiting is not None:
-            yield packed([found(waiting, plan, forest)])
+            yield packed(waiting.column("key").to_numpy()[:1], [found(waiting, plan, forest)])
 
-    return held.repartition("key", "u", "v").sortWithinPartitions("key", "u", "v").mapInArrow(run, "a long, b long").distinct()
+    return held.repartition("key", "u", "v").sortWithinPartitions("key", "u", "v").mapInArrow(run, "key long, a long, b long")
 
 
-def packed(parts: list[np.ndarray]) -> pa.RecordBatch:
+def packed(keys: np.ndarray, parts: list[np.ndarray]) -> pa.RecordBatch:
     both = np.concatenate([np.zeros((0, 2), np.int64), *parts])
-    return pa.RecordBatch.from_arrays([pa.array(both[:, 0]), pa.array(both[:, 1])], names=["a", "b"])
+    key = np.repeat(keys, [len(x) for x in parts])
+    return pa.RecordBatch.from_arrays([pa.array(key), pa.array(both[:, 0]), pa.array(both[:, 1])], names=["key", "a", "b"])
 
 
 def found(group: pa.RecordBatch, plan: Schemes, forest: bool) -> np.ndarray:
@@ -451,7 +452,8 @@ def link_nodes(docs: DataFrame, text_column: str, width: int, percent: int) -> D
         else:
             if sketches is None:
                 sketches = stored(sketched(texts, rows.select("node").distinct(), width, percent))
-            pairs = close_pairs(rows, sketches, percent, forest=turn < last)
+            pairs = stored(close_pairs(rows, sketches, percent, forest=turn < last))
+            rows = rows.join(pairs.select("key").distinct(), "key", "left_semi")  # components only grow: other keys never get a pair
         pairs = pairs.select(F.least("a", "b").alias("x"), F.greatest("a", "b").alias("y"), "a", "b")
         if tested is not None:
             pairs = pairs.join(tested, ["x", "y"], "left_anti")
