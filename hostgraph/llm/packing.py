@@ -102,8 +102,8 @@ def pieces_of(n: int, capacity: int) -> list[tuple[int, int, int]]:
     return [(k, 0 if not k else first + (k - 1) * capacity, capacity if k else first) for k in range(count)]
 
 
-def tokenized(docs: DataFrame, path: str, end_id: int, id_column: str, text_column: str, capacity: int, with_ids: bool) -> DataFrame:
-    """One row a piece: ``doc_id, piece, start, length, ids_crc32`` and, if asked for, ``ids``."""
+def tokenized(docs: DataFrame, path: str, end_id: int, id_column: str, text_column: str, capacity: int, with_ids: bool, id_type: str = "<u4") -> DataFrame:
+    """One row a piece: ``doc_id, piece, start, length, ids_crc32`` and, if asked for, ``ids`` as numbers of ``id_type``."""
     body = docs.select(F.col(id_column).alias("doc_id"), F.col(text_column).alias("body"))
     kind = body.schema["doc_id"].dataType.simpleString()
 
@@ -117,10 +117,11 @@ def tokenized(docs: DataFrame, path: str, end_id: int, id_column: str, text_colu
                 for k in range(j - i):
                     own_ids = np.append(ids[at[k] : at[k + 1]], np.uint32(end_id)).astype("<u4")
                     for piece, start, length in pieces_of(len(own_ids), capacity):
-                        part = own_ids[start : start + length].tobytes()
+                        part = own_ids[start : start + length]
                         row.append(k)
-                        out.append((piece, start, length, zlib.crc32(part)))
-                        coded.append(part)
+                        out.append((piece, start, length, zlib.crc32(part.tobytes())))
+                        if with_ids:
+                            coded.append(part.astype(id_type).tobytes())
                 columns = np.array(out, np.int64).reshape(-1, 4)
                 arrays = [batch.column("doc_id").slice(i, j - i).take(pa.array(row, pa.int64())), pa.array(columns[:, 0], pa.int32()), *(pa.array(columns[:, c]) for c in (1, 2, 3))]
                 names = ["doc_id", "piece", "start", "length", "ids_crc32"]

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from hostgraph.llm import decontaminate, hmm, oracles, packing, parity, quality, rules, suffixes, tokencount, warc
+from hostgraph.llm import decontaminate, hmm, matrices, oracles, packing, parity, quality, rules, suffixes, tokencount, warc
 from hostgraph.llm.bpe import tokenizer_path
 from hostgraph.llm.common import documents, table
 
@@ -25,6 +25,10 @@ def op3_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame
     return decontaminate.digest(decontaminate.find_contamination(documents(spark, sf_dir), table(spark, sf_dir, "benchmark")))
 
 
+def op4_token_matrices(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return matrices.token_matrices(documents(spark, sf_dir), tokenizer_path(VOCABULARY))
+
+
 def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokencount.count_tokens(documents(spark, sf_dir), tokenizer_path(VOCABULARY))
 
