@@ -244,7 +244,7 @@ def scored(body: DataFrame, models: dict[str, KneserNey], carried: list[str], le
 
 
 class Bands:
-    """Lower and upper log-perplexity by language and length class, from a histogram of all documents that pass the base rules."""
+    """Lower and upper log-perplexity by language and length class, from a histogram of all distinct texts that pass the base rules."""
 
     STEP = 1e-3
 
@@ -277,14 +277,17 @@ def weighted_median(value: np.ndarray, n: np.ndarray) -> float:
 
 
 def bands_of(rows: DataFrame, below: float, above: float, least: int) -> Bands:
+    """Bands of rows with ``text_hash``: copies of a text count once, else a text with many copies would be its class's whole spread."""
     at = F.round(F.col("log_perplexity") / Bands.STEP).cast("long").alias("at")
-    held = rows.where("not base_failed").groupBy("lang", "length_class", at).agg(F.count("*").alias("n")).collect()
+    texts = rows.where("not base_failed").groupBy("lang", "length_class", "text_hash").agg(F.min("log_perplexity").alias("log_perplexity"))
+    held = texts.groupBy("lang", "length_class", at).agg(F.count("*").alias("n")).collect()
     return Bands([tuple(r) for r in held], below, above, least)
 
 
 def prepared(docs: DataFrame, keep: list[str], text_column: str, language_column: str | None) -> DataFrame:
     lang = F.coalesce(F.col(language_column).cast("string"), F.lit("")) if language_column else F.lit("")
-    return docs.select(*(F.col(x).alias(f"kept_{x}") for x in keep), lang.alias("lang"), F.coalesce(F.col(text_column), F.lit("")).alias("body"))
+    body = F.coalesce(F.col(text_column), F.lit(""))
+    return docs.select(*(F.col(x).alias(f"kept_{x}") for x in keep), lang.alias("lang"), F.xxhash64(body).alias("text_hash"), body.alias("body"))
 
 
 class QualityRules:
@@ -312,7 +315,7 @@ class QualityRules:
         return whole
 
     def measured(self, docs: DataFrame, id_column: str) -> DataFrame:
-        return stored(self.passes(prepared(docs, [id_column], self.text_column, self.language_column), [f"kept_{id_column}"], None))
+        return stored(self.passes(prepared(docs, [id_column], self.text_column, self.language_column), [f"kept_{id_column}", "text_hash"], None))
 
     def judge(self, docs: DataFrame, id_column: str = "doc_id") -> DataFrame:
         """``doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept, log_perplexity, lower, upper``."""
@@ -326,6 +329,6 @@ class QualityRules:
     def filter(self, docs: DataFrame) -> DataFrame:
         """The documents that pass, with all their columns."""
         columns = docs.columns
-        bands = bands_of(stored(self.passes(prepared(docs, [], self.text_column, self.language_column), [], None)), self.below, self.above, self.least_documents)
+        bands = bands_of(stored(self.passes(prepared(docs, [], self.text_column, self.language_column), ["text_hash"], None)), self.below, self.above, self.least_documents)
         kept = self.passes(prepared(docs, columns, self.text_column, self.language_column), [f"kept_{x}" for x in columns], bands)
         return kept.select(*(F.col(f"kept_{x}").alias(x) for x in columns))
