@@ -116,9 +116,12 @@ def oof_predictions(df: DataFrame, fit: Callable[[DataFrame], Callable[[DataFram
     """``host_id, p, fold``: labelled hosts are scored by the model that never saw their fold; hosts without a label by a model of all labels.
 
     ``fit`` takes labelled rows and returns a scorer of rows. The scores are one union of as many small plans as there are folds.
+    A labelled row whose fold is not one of range(folds) is an error: it would get no score.
     """
     held = cut(df)
     known = held.where("is_spam IS NOT NULL")
+    if stray := known.where(F.col("fold").isNull() | ~F.col("fold").between(0, folds - 1)).select("fold").first():
+        raise ValueError(f"a labelled row is in fold {stray['fold']}, outside range({folds})")
     parts = [fit(known.where(F.col("fold") != k))(known.where(F.col("fold") == k)).withColumn("fold", F.lit(k)) for k in range(folds)]
     rest = held.where("is_spam IS NULL")
     if rest.limit(1).count():

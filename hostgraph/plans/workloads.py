@@ -112,7 +112,7 @@ def baseline_other_learners(spark, d):
 
         return inner
 
-    return union([line(scored(rows, CONTENT + LINK, fit(kind), 3), known, kind) for kind in ("logistic", "bayes", "boosted")])
+    return union([line(scored(rows, CONTENT + LINK, fit(kind)), known, kind) for kind in ("logistic", "bayes", "boosted")])
 
 
 def oof_predictions(spark, d):
