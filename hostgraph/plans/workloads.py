@@ -208,7 +208,7 @@ def combined_smoothing(spark, d):
 def negative_control(spark, d):
     """Neighbour means on a graph without homophily: nearest embeddings, classes by parity of the label; no gain is expected."""
     edges = cut(P.emb_knn(spark, d))
-    known = load(spark, d, "embeddings").where("vec_id < 500").select(F.col("vec_id").alias("host_id"), (F.col("label") < 2).alias("is_spam"))
+    known = load(spark, d, "embeddings").select(F.col("vec_id").alias("host_id"), (F.col("label") < 2).alias("is_spam"))
     pred = P.folds(known.select("host_id", F.when(F.col("is_spam"), ((F.col("host_id") * 97) % 1000 < 787)).otherwise((F.col("host_id") * 97) % 1000 < 57).cast("double").alias("p")))
     near = smooth.neighbor_mean(edges, pred, "both").join(pred.select("host_id", "fold"), "host_id").select("host_id", F.col("f").alias("p"), "fold")
     return union([line(pred, known, "base"), line(near, known, "neighbour mean")])

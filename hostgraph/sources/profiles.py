@@ -2,16 +2,22 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from hostgraph.operators import graph
-from hostgraph.sources.tables import load
+from hostgraph.sources.tables import cut, load
 
 WORD = r"[\p{L}\p{N}]+"
 #: The planted rule's multipliers and cuts, in thousandths and hundredths.
 SPAM_KEY, SPAM_CUT, HIT_KEY, HIT_CUT, FALSE_CUT = 2654435761, 125, 97, 787, 57
 KEEP_NORMAL, KEEP_FROM_SPAM, KEEP_TO_SPAM = 18, 10, 2
+#: Vectors that are compared with as many others at once.
+KNN_BLOCK = 512
 #: Parts of host names that tell spam.
 SPAM_NAMES = ("pills", "casino", "bets", "adult", "ads-track", "spam-farm")
 
@@ -102,15 +108,42 @@ def doc_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
     return load(spark, sf_dir, "documents").select(F.col("doc_id").alias("page_id"), tokens(F.col("text")).alias("tokens"))
 
 
+def vector_blocks(vectors: DataFrame) -> DataFrame:
+    """``ids, units``: up to KNN_BLOCK vectors a row by rising id, scaled to length 1 (a zero vector stays), as bytes."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(0, batch.num_rows, KNN_BLOCK):
+                part = batch.slice(i, KNN_BLOCK)
+                ids = part.column("vec_id").to_numpy()
+                order = np.argsort(ids, kind="stable")
+                e = np.array(part.column("e").to_pylist(), np.float64)[order]
+                norm = np.sqrt((e * e).sum(1, keepdims=True))
+                yield pa.RecordBatch.from_arrays([pa.array([x.tobytes()], pa.binary()) for x in (ids[order], e / np.where(norm > 0, norm, 1))], names=["ids", "units"])
+
+    return vectors.mapInArrow(run, "ids binary, units binary")
+
+
 def emb_knn(spark: SparkSession, sf_dir: str, k: int = 10) -> DataFrame:
-    """The k nearest vectors by cosine of the first 500, a bounded control set: 500 vectors at most are compared with one another."""
-    v = load(spark, sf_dir, "embeddings").where("vec_id < 500").select("vec_id", F.expr("transform(embedding, x -> double(x))").alias("e"))
-    v = v.withColumn("norm", F.expr("sqrt(aggregate(e, 0D, (a, x) -> a + x * x))"))
-    far = v.select(F.col("vec_id").alias("dst"), F.col("e").alias("f"), F.col("norm").alias("m"))
-    pairs = v.join(F.broadcast(far), F.col("vec_id") != F.col("dst"))
-    cosine = F.expr("aggregate(zip_with(e, f, (x, y) -> x * y), 0D, (a, x) -> a + x) / (norm * m)")
-    rank = F.row_number().over(Window.partitionBy("vec_id").orderBy(F.desc("cosine"), "dst"))
-    return pairs.select("vec_id", "dst", cosine.alias("cosine")).withColumn("r", rank).where(F.col("r") <= k).select(F.col("vec_id").alias("src"), "dst", F.lit(1).cast("long").alias("weight"))
+    """The k nearest vectors by cosine (12 decimals, least id on ties) of every vector, exact: all blocks against all blocks, k candidates of each kept."""
+    v = load(spark, sf_dir, "embeddings").select(F.col("vec_id").cast("long").alias("vec_id"), F.expr("transform(embedding, x -> double(x))").alias("e"))
+    blocks = cut(vector_blocks(v))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for row in range(batch.num_rows):
+                src, one, dst, two = (np.frombuffer(batch.column(x)[row].as_buffer(), kind) for x, kind in (("ids", np.int64), ("units", np.float64), ("far_ids", np.int64), ("far_units", np.float64)))
+                cosine = np.round(one.reshape(len(src), -1) @ two.reshape(len(dst), -1).T, 12)
+                cosine[src[:, None] == dst[None, :]] = -np.inf
+                best = np.argsort(-cosine, axis=1, kind="stable")[:, :k]
+                value = np.take_along_axis(cosine, best, 1).ravel()
+                real = np.isfinite(value)
+                yield pa.RecordBatch.from_arrays([pa.array(np.repeat(src, best.shape[1])[real]), pa.array(dst[best].ravel()[real]), pa.array(value[real])], names=["src", "dst", "cosine"])
+
+    far = blocks.select(F.col("ids").alias("far_ids"), F.col("units").alias("far_units"))
+    near = blocks.crossJoin(far).mapInArrow(run, "src long, dst long, cosine double")
+    rank = F.row_number().over(Window.partitionBy("src").orderBy(F.desc("cosine"), "dst"))
+    return near.withColumn("r", rank).where(F.col("r") <= k).select("src", "dst", F.lit(1).cast("long").alias("weight"))
 
 
 def event_links(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,10 +1,12 @@
 """Experiments cover all the rows and settings that they name."""
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from hostgraph.operators import learn
 from hostgraph.plans import workloads
+from hostgraph.sources import profiles
 
 
 def test_folds_outside_the_range_are_refused(spark):
@@ -30,3 +32,21 @@ def test_other_learners_score_every_fold(monkeypatch):
     monkeypatch.setattr(learn, "oof_predictions", lambda rows, fit, folds: asked.append(folds))
     workloads.baseline_other_learners(None, None)
     assert asked == [workloads.FOLDS] * 3
+
+
+def test_nearest_vectors_are_exact_over_all_ids(spark, tmp_path, monkeypatch):
+    monkeypatch.setattr(profiles, "KNN_BLOCK", 16)
+    rnd = np.random.default_rng(4)
+    e = rnd.normal(size=(90, 6)).round(2)
+    e[40:50] = e[3]
+    ids = np.array([*range(60), *range(900, 930)])
+    rows = [(int(i), [float(x) for x in v], int(i % 4)) for i, v in zip(ids, e, strict=True)]
+    spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").repartition(3).write.parquet(f"{tmp_path}/embeddings.parquet")
+    got = {(r.src, r.dst) for r in profiles.emb_knn(spark, str(tmp_path), 5).collect()}
+    e = e.astype(np.float32).astype(np.float64)
+    unit = e / np.sqrt((e * e).sum(1, keepdims=True))
+    cosine = np.round(unit @ unit.T, 12)
+    expected = {(int(ids[i]), int(ids[j])) for i in range(90) for j in sorted((j for j in range(90) if j != i), key=lambda j: (-cosine[i, j], ids[j]))[:5]}
+    assert got == expected
+    base = workloads.negative_control(spark, str(tmp_path)).where("config = 'base'").first()
+    assert round(10 * (base.a + base.b + base.c + base.d)) == 90
