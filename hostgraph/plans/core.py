@@ -72,6 +72,13 @@ def bfs_summary(spark, d):
     return sample.bfs_summary(pages, host_links_within(spark, d), home, max_pages=5, max_depth=3)
 
 
+def bfs_summary_full(spark, d, max_pages=400):
+    """The published summary: 400 pages a host at any depth, as a page among the first n is at most n - 1 links from home."""
+    pages = P.web_pages(spark, d).select("page_id", F.col("host").alias("host_id"))
+    home = pages.groupBy("host_id").agg(F.min("page_id").alias("page_id"))
+    return sample.bfs_summary(pages, host_links_within(spark, d), home, max_pages=max_pages, max_depth=max_pages)
+
+
 def page_rank(spark, d, rounds=ROUNDS):
     pages = load(spark, d, "pages").select(F.col("page_id").alias("node"))
     return rank.pagerank(P.web_links_owned(spark, d), pages, rounds=rounds)
@@ -380,6 +387,12 @@ def alpha_sweep(spark, d):
     return scaled(held, hosts(spark, d), "value")
 
 
+def alpha_sweep_full(spark, d):
+    """The published sweep: as many rounds as the walk itself."""
+    held = smooth.alpha_sweep(P.planted_edges(spark, d), P.planted_predictions(spark, d), hosts(spark, d), rounds=WALK_ROUNDS)
+    return scaled(held, hosts(spark, d), "value")
+
+
 def folded_predictions(spark, d):
     """Scores with several levels: the share of the planted prediction around each host."""
     near = smooth.neighbor_mean(P.planted_edges(spark, d), P.planted_predictions(spark, d), "both")
@@ -471,11 +484,11 @@ def dataset_census(spark, d):
 
 
 QUERIES = {f.__name__: f for f in (
-    label_agreement, label_whitelist, label_census, trust_seeds, bfs_summary, anchor_pages, usable_hosts, page_links_owned, page_links_raw, host_edges_undirected, host_edges_transposed, host_edges_pruned, domain_edges,
+    label_agreement, label_whitelist, label_census, trust_seeds, bfs_summary, bfs_summary_full, anchor_pages, usable_hosts, page_links_owned, page_links_raw, host_edges_undirected, host_edges_transposed, host_edges_pruned, domain_edges,
     web_host_edges, host_components, component_mix, degrees, neighbor_degrees, reciprocity, assortativity, pagerank_pages, pagerank_hosts, pagerank_features, trustrank, spam_mass, mass_classifier, truncated_pagerank,
     supporters_exact, supporters_bitmask, supporters_hll, bottleneck, bottleneck_hist, link_vector_hosts, parse_pages, parse_pages_strict, content_words, content_fractions, content_compression, popular_terms, query_terms,
     corpus_precision_recall, query_precision_recall, query_precision_hist, trigram_stats, content_vector, host_content, host_features, spam_fraction_hist, partition_components, cluster_spamicity, cluster_vote_max_cut,
-    cluster_cut, partition_multilevel, partition_quality, alpha_sweep, learn_threshold, convergence_trace, confusion, rates, cv_confusion, threshold_sweep, mcnemar, gain, total_cost, min_cost_decision, baseline_majority,
+    cluster_cut, partition_multilevel, partition_quality, alpha_sweep, alpha_sweep_full, learn_threshold, convergence_trace, confusion, rates, cv_confusion, threshold_sweep, mcnemar, gain, total_cost, min_cost_decision, baseline_majority,
     cluster_majority, table_component_vote, dataset_census,
 )} | {
     "host_edges": P.order_host_edges, "planted_edges": P.planted_edges, "doc_links": P.doc_links, "event_links": P.event_links,

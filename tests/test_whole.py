@@ -1,11 +1,13 @@
 """Experiments cover all the rows and settings that they name."""
 
+import inspect
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from hostgraph.operators import learn
-from hostgraph.plans import workloads
+from hostgraph.plans import core, workloads
 from hostgraph.sources import profiles
 
 
@@ -50,3 +52,18 @@ def test_nearest_vectors_are_exact_over_all_ids(spark, tmp_path, monkeypatch):
     assert got == expected
     base = workloads.negative_control(spark, str(tmp_path)).where("config = 'base'").first()
     assert round(10 * (base.a + base.b + base.c + base.d)) == 90
+
+
+def test_summary_reaches_the_page_limit_at_any_depth(spark, tmp_path):
+    rows = [(k, f"http://a.com/{k}", "") for k in range(60)] + [(100 + k, f"http://b.com/{k}", "") for k in range(12)]
+    spark.createDataFrame(rows, "page_id long, url string, html string").write.parquet(f"{tmp_path}/pages.parquet")
+    got = sorted((r.host_id, r.page_id, r.depth) for r in core.bfs_summary_full(spark, str(tmp_path), 50).collect())
+    assert got == [("a.com", k, -(-k // 2)) for k in range(50)] + [("b.com", 100 + k, -(-k // 2)) for k in range(12)]
+    assert inspect.signature(core.bfs_summary_full).parameters["max_pages"].default == 400
+
+
+def test_full_sweep_takes_the_rounds_of_the_walk(spark):
+    d = "/root/testdata/sf0.001"
+    sweep = {r.node: r.value for r in core.alpha_sweep_full(spark, d).where("round(alpha, 1) = 0.3").collect()}
+    walk = {r.node: r.value for r in core.spread("both", spark, d).collect()}
+    assert sweep.keys() == walk.keys() and all(abs(sweep[k] - walk[k]) < 1e-5 for k in walk)
