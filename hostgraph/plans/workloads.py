@@ -12,8 +12,8 @@ from hostgraph.plans import core
 from hostgraph.sources import profiles as P
 from hostgraph.sources.tables import cut, load
 
-#: Sizes of the experiments: folds and bags here, where a query must stay short; pass others for full runs.
-FOLDS, BAGS, DEPTH = 5, 5, 4
+#: Sizes of the experiments: tenfold, ten bags; trees of this depth.
+FOLDS, BAGS, DEPTH = 10, 10, 4
 COSTS = (1, 10, 20, 30, 50)
 CONTENT = ["words", "avg_len", "cp_500", "cr_500", "qp_500", "qr_500", "tri_likelihood", "tri_entropy", "upper_share", "mark_share"]
 LINK = ["in_degree", "out_degree", "in_nbr_in", "in_nbr_out", "out_nbr_in", "out_nbr_out", "returned", "weight_in", "weight_out"]
@@ -79,7 +79,7 @@ def table_cost_tree(spark, d, costs=COSTS):
     return union([line(scored(rows, CONTENT + LINK, tree_fit(r)), known, f"R={r}") for r in costs])
 
 
-def table_bagging(spark, d, costs=(1, 30)):
+def table_bagging(spark, d, costs=COSTS):
     rows, known = doc_features(spark, d), P.doc_labels(spark, d)
     return union([line(scored(rows, CONTENT + LINK, bag_fit(r)), known, f"R={r}") for r in costs])
 
@@ -137,7 +137,7 @@ def clusters(spark, d, share: float = 1.0) -> DataFrame:
     return cut(partition.partition_multilevel(P.planted_edges(spark, d), core.hosts(spark, d), max(2, round(share * n / 11.4)), rounds=5, refine=1))
 
 
-def table_clustering(spark, d, shares=(1.0,)):
+def table_clustering(spark, d, shares=(0.5, 1.0, 2.0)):
     """Cluster votes on the planted base prediction, by number of clusters and thresholds; the base first."""
     pred, known = cut(P.folds(P.planted_predictions(spark, d))), cut(P.planted_labels(spark, d))
     parts = [line(pred, known, "base")]

@@ -67,3 +67,10 @@ def test_full_sweep_takes_the_rounds_of_the_walk(spark):
     sweep = {r.node: r.value for r in core.alpha_sweep_full(spark, d).where("round(alpha, 1) = 0.3").collect()}
     walk = {r.node: r.value for r in core.spread("both", spark, d).collect()}
     assert sweep.keys() == walk.keys() and all(abs(sweep[k] - walk[k]) < 1e-5 for k in walk)
+
+
+def test_experiments_have_the_full_protocol():
+    default = lambda f, name: inspect.signature(f).parameters[name].default
+    assert (workloads.FOLDS, workloads.BAGS) == (10, 10) == (default(workloads.scored, "folds"), default(workloads.bag_fit, "bags"))
+    assert default(workloads.table_bagging, "costs") == default(workloads.table_cost_tree, "costs") == (1, 10, 20, 30, 50)
+    assert default(workloads.table_clustering, "shares") == (0.5, 1.0, 2.0)
