@@ -20,7 +20,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from hostgraph.llm.common import BYTE_VALUE, IS_SPACE, LOWER, Rolling, mix, steps, stored, text_bytes, word_spans
@@ -482,7 +482,22 @@ def link_documents(docs: DataFrame, *, id_column: str = "doc_id", text_column: s
     return found.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
-def one_of_each(docs: DataFrame, *, id_column: str = "doc_id", **options) -> DataFrame:
-    """The documents whose id is the least of their component, with all their columns; a null id stays. Of rows that repeat a kept id, all with linked texts stay."""
-    joined = link_documents(docs, id_column=id_column, **options).where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias("gone")).distinct()
-    return docs.join(joined, docs[id_column] == joined["gone"], "left_anti")
+def one_of_each(docs: DataFrame, *, id_column: str = "doc_id", text_column: str = "text", **options) -> DataFrame:
+    """One document of each component, with all its columns: the least id (a null one last), then text hash, then hash of the row.
+
+    Rows are told apart by id and text, so a repeated id loses only the texts that are copies. Texts without shingles all stay.
+    """
+    number = F.xxhash64(F.coalesce(F.col(text_column), F.lit("")))
+    rows = docs.select(F.struct(F.col(id_column).isNull().alias("unnamed"), F.col(id_column).alias("id"), number.alias("hash")).alias("doc_id"), F.col(text_column).alias("body"))
+    links = link_documents(rows, text_column="body", **options).where("n_shingles > 0")
+    chosen = F.col("doc_id").eqNullSafe(F.col("component_id"))
+    keys = links.groupBy("doc_id", "component_id").agg(F.count("*").alias("n")).where(~chosen | (F.col("n") > 1))
+    keys = stored(keys.select(F.col("doc_id.id").alias("id"), F.col("doc_id.hash").alias("hash"), chosen.alias("chosen")))
+    same = lambda key: docs[id_column].eqNullSafe(key["id"]) & (F.xxhash64(F.coalesce(docs[text_column], F.lit(""))) == key["hash"])
+    out = docs.join(keys, same(keys), "left_anti")
+    repeated = keys.where("chosen")
+    if repeated.limit(1).count():
+        order = Window.partitionBy(F.col(id_column), number).orderBy(F.xxhash64(*docs.columns))
+        held = docs.join(repeated, same(repeated), "left_semi").select(F.struct(*docs.columns).alias("row"), F.row_number().over(order).alias("nth")).where("nth <= 1")
+        out = out.unionByName(held.select("row.*"))
+    return out
