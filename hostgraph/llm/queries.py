@@ -18,7 +18,7 @@ def op1_hidden_markov_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return suffixes.remove_repeats(documents(spark, sf_dir))
+    return suffixes.remove_repeats(documents(spark, sf_dir), passage=suffixes.PASSAGE_BYTES)
 
 
 def op3_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -93,14 +93,31 @@ def test_repeated_strings(spark, width):
     assert suffixes.remove_repeats(frame(spark, rows).limit(0)).count() == 0
 
 
-def test_long_text_is_searched_in_parts(spark, monkeypatch):
+@pytest.mark.parametrize(("passage", "width"), [(20, 40), (33, 101)])
+def test_shared_passages_and_longer_strings(spark, passage, width):
+    rows = edge_rows()
+    got = by_id(suffixes.remove_repeats(frame(spark, rows), width=width, passage=passage))
+    texts = [t for _, t in rows]
+    expected = [(i, *r, short[1]) for (i, _), r, short in zip(rows, brute_repeats(texts, width), brute_repeats(texts, passage), strict=True)]
+    assert got == sorted(expected, key=str)
+    assert suffixes.remove_repeats(frame(spark, rows).limit(0), width=width, passage=passage).count() == 0
+    with pytest.raises(ValueError, match="less than"):
+        suffixes.remove_repeats(frame(spark, rows), width=40, passage=40)
+
+
+@pytest.mark.parametrize("passage", [None, 30])
+def test_long_text_is_searched_in_parts(spark, passage):
     rnd = random.Random(1)
     part = "".join(rnd.choice("abcdef") for _ in range(600))
     text = "".join(rnd.choice("abcdef ") for _ in range(5000))
-    data = np.frombuffer((text + part + text[:900] + part).encode(), np.uint8)
+    rows = [(1, text + part + text[:900] + part), (None, part[:200]), (3, "z" * 4000), (None, None), (3, text[4000:])]
+    data = np.frombuffer(rows[0][1].encode(), np.uint8)
     whole = list(suffixes.chunks(np.array([0, len(data)]), 100, 1000))
     assert len(whole) > 2 and whole[0][1] == 0 and whole[-1][2] == len(data)
     assert all(b[1] == a[2] - 99 for a, b in zip(whole, whole[1:], strict=False))
+    got = by_id(suffixes.remove_repeats(frame(spark, rows), width=100, passage=passage, step=1000))
+    expected = [(i, *r, *([s[1]] if passage else [])) for (i, _), r, s in zip(rows, brute_repeats([t for _, t in rows], 100), brute_repeats([t for _, t in rows], passage or 100), strict=True)]
+    assert got == sorted(expected, key=str)
 
 
 def test_contamination(spark):
