@@ -16,7 +16,7 @@ from hostgraph.llm.decontaminate import drop_contaminated
 from hostgraph.llm.packing import pack
 from hostgraph.llm.parity import one_of_each
 from hostgraph.llm.rules import QualityRules
-from hostgraph.llm.suffixes import dedup_documents
+from hostgraph.llm.suffixes import PASSAGE_BYTES, dedup_documents
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -30,8 +30,8 @@ def ngram_jaccard_join(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
 
 def suffix_array_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Strings of 400 bytes that start twice or more are taken out of the texts; n_chars counts what is left."""
-    return dedup_documents(docs).withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)).select(docs.columns)
+    """Strings of 200 bytes, which a passage of over 50 words has, that start twice or more are taken out of the texts; n_chars counts what is left."""
+    return dedup_documents(docs, width=PASSAGE_BYTES).withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)).select(docs.columns)
 
 
 def benchmark_decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
