@@ -258,15 +258,18 @@ def judged(rows: DataFrame, bucket: list[str], weight) -> tuple[DataFrame, DataF
     """Rows of buckets with two members or more: those that repeat, and those whose bucket must be split further.
 
     Buckets are summed by task before they are shuffled, so one that a third of all rows are in is one row a task; a bucket
-    whose spans are all alike is settled by that sum. Of equal spans in other buckets one member goes on, with weight 2.
+    whose spans are all alike is settled by that sum. Of equal spans in other buckets one member goes on, with weight 2. The
+    sums are stored, so a join with them has an exchange on either side and Spark can split a large bucket.
     """
     whole = rows.groupBy(*bucket).agg(F.sum(weight).alias("members"), F.min("span").alias("low"), F.max("span").alias("high")).where("members > 1")
-    shared = stored(rows.join(whole, bucket).drop("members"))
-    mixed = shared.where("low <> high").withColumns({"member": F.xxhash64("a", "b", "first"), "own": weight})
-    spans = mixed.groupBy(*bucket, "span").agg(F.sum("own").alias("alike"), F.min("member").alias("stands"))
-    told = stored(mixed.join(spans, [*bucket, "span"]).withColumns({"repeats": F.col("alike") > 1, "stands": F.col("stands") == F.col("member")}).drop("member", "own", "alike", "low", "high"))
+    whole = stored(whole.select(*bucket, (F.col("low") == F.col("high")).alias("alike")))
+    narrow = {x: F.when(~F.col("alike"), F.col(x)) for x in [*bucket, "span"]}
+    shared = stored(rows.join(whole, bucket).withColumns(narrow))
+    mixed = shared.where("not alike").drop("alike").withColumns({"member": F.xxhash64("a", "b", "first"), "own": weight})
+    spans = stored(mixed.groupBy(*bucket, "span").agg(F.sum("own").alias("alike"), F.min("member").alias("stands")))
+    told = stored(mixed.join(spans, [*bucket, "span"]).withColumns({"repeats": F.col("alike") > 1, "stands": F.col("stands") == F.col("member")}).drop("member", "own", "alike"))
     open_rows = told.where("stands or not repeats").withColumn("weight", F.when(F.col("repeats"), 2).otherwise(1))
-    return shared.where("low = high").drop("low", "high").unionByName(told.where("repeats").drop("repeats", "stands")), open_rows
+    return shared.where("alike").drop("alike").unionByName(told.where("repeats").drop("repeats", "stands")), open_rows
 
 
 PLACES = ["a", "b", "first", "count"]
