@@ -50,27 +50,34 @@ def test_tree_finds_the_least_capacity():
     assert tree.least(4) == 20
 
 
-def test_token_matrices_are_lossless(spark):
+def test_token_matrices_are_lossless(spark, tmp_path):
     path = bpe.tokenizer_path(queries.VOCABULARY)
     library = bpe.encoder(path).library
     rnd = random.Random(7)
     texts = [None, "", *(" ".join(rnd.choice(["alpha", "b", "gamma ray", "é"]) for _ in range(rnd.choice([1, 5, 40, 300]))) for _ in range(80)), "many words here " * 1500]
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     ids = {i: [*library.encode(t or "", add_special_tokens=False).ids, 2] for i, t in enumerate(texts)}
-    got = matrices.token_matrices(docs, path, capacity=128, pad_id=7, rows=4).collect()
-    found, sequences = defaultdict(dict), []
+    options = {"capacity": 128, "pad_id": 7, "rows": 4, "block_tokens": 3000}
+    got = matrices.token_matrices(docs, path, **options).collect()
+    found = defaultdict(dict)
+    assert len({m.matrix_id for m in got}) == len(got) > 5
     for m in got:
-        assert (m.capacity, m.id_bytes, m.first_sequence) == (128, 2, 4 * m.matrix_id)
+        assert (m.capacity, m.id_bytes) == (128, 2)
         held, positions = (np.frombuffer(x, "<u2").reshape(m.n_sequences, 128) for x in (m.ids, m.positions))
         for k in range(m.n_sequences):
             ends = m.cumulative[k]
-            sequences.append(m.first_sequence + k)
-            assert ends[0] == 0 and len(ends) - 1 == len(m.doc_ids[k]) == len(m.pieces[k]) == len(m.starts[k])
+            assert ends[0] == 0 and len(ends) - 1 == len(m.doc_ids[k]) == len(m.pieces[k]) == len(m.starts[k]) > 0
             assert (held[k, ends[-1] :] == 7).all() and (positions[k, ends[-1] :] == 0).all()
             for j, doc in enumerate(m.doc_ids[k]):
                 assert positions[k, ends[j] : ends[j + 1]].tolist() == list(range(ends[j + 1] - ends[j]))
                 found[doc][m.starts[k][j]] = held[k, ends[j] : ends[j + 1]].tolist()
-    assert sorted(sequences) == list(range(len(sequences)))
     assert {i: [x for _, part in sorted(parts.items()) for x in part] for i, parts in found.items()} == ids
+    tokens = sum(map(len, ids.values()))
+    assert sum(m.n_sequences for m in got) <= -(-tokens // 128) + -(-tokens // 3000) + docs.rdd.getNumPartitions()
+    matrices.write_matrices(docs, path, f"{tmp_path}/matrices", **options)
+    back = matrices.read_documents(spark, f"{tmp_path}/matrices").collect()
+    assert {r.doc_id: (r.n_tokens, np.frombuffer(r.ids, "<u2").tolist()) for r in back} == {i: (len(x), x) for i, x in ids.items()}
     assert matrices.token_matrices(docs.limit(0), path).count() == 0
+    unnamed = spark.createDataFrame([(None, "a b", 1), (None, "a b", 1), (3, None, 2)], "doc_id long, text string, ids int")
+    assert sorted(str(x) for m in matrices.token_matrices(unnamed, path).collect() for r in m.doc_ids for x in r) == ["3", "None", "None"]
     assert "op4_token_matrices" in queries.queries()
