@@ -20,8 +20,8 @@ from pyspark.sql import functions as F
 from hostgraph.llm.bpe import encoder
 from hostgraph.llm.common import steps, stored, text_bytes
 
-#: Tasks among which the pieces of one length are ranked.
-SALTS = 64
+#: Pieces that one task ranks at most on average, and the least number of tasks that share a length.
+RANKED, SALTS = 1 << 20, 64
 
 
 class Plan:
@@ -102,8 +102,8 @@ def pieces_of(n: int, capacity: int) -> list[tuple[int, int, int]]:
     return [(k, 0 if not k else first + (k - 1) * capacity, capacity if k else first) for k in range(count)]
 
 
-def tokenized(docs: DataFrame, path: str, end_id: int, id_column: str, text_column: str, capacity: int, with_ids: bool, id_type: str = "<u4") -> DataFrame:
-    """One row a piece: ``doc_id, piece, start, length, ids_crc32`` and, if asked for, ``ids`` as numbers of ``id_type``."""
+def tokenized(docs: DataFrame, path: str, end_id: int, id_column: str, text_column: str, capacity: int, with_ids: bool) -> DataFrame:
+    """One row a piece: ``doc_id, piece, start, length, ids_crc32`` and, if asked for, ``ids`` as unsigned 32-bit numbers."""
     body = docs.select(F.col(id_column).alias("doc_id"), F.col(text_column).alias("body"))
     kind = body.schema["doc_id"].dataType.simpleString()
 
@@ -121,7 +121,7 @@ def tokenized(docs: DataFrame, path: str, end_id: int, id_column: str, text_colu
                         row.append(k)
                         out.append((piece, start, length, zlib.crc32(part.tobytes())))
                         if with_ids:
-                            coded.append(part.astype(id_type).tobytes())
+                            coded.append(part.tobytes())
                 columns = np.array(out, np.int64).reshape(-1, 4)
                 arrays = [batch.column("doc_id").slice(i, j - i).take(pa.array(row, pa.int64())), pa.array(columns[:, 0], pa.int32()), *(pa.array(columns[:, c]) for c in (1, 2, 3))]
                 names = ["doc_id", "piece", "start", "length", "ids_crc32"]
@@ -130,13 +130,13 @@ def tokenized(docs: DataFrame, path: str, end_id: int, id_column: str, text_colu
     return body.mapInArrow(run, f"doc_id {kind}, piece int, start long, length long, ids_crc32 long" + ", ids binary" * with_ids)
 
 
-def ranked(pieces: DataFrame) -> DataFrame:
-    """Adds ``nth``: the rank from 0 of a piece among those of its length. A common length is ranked in SALTS tasks whose sizes are added up."""
-    salted = pieces.withColumn("salt", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(SALTS)))
+def ranked(pieces: DataFrame, salts: int) -> DataFrame:
+    """Adds ``nth``: the rank from 0 of a piece among those of its length. A common length is ranked in ``salts`` tasks whose sizes are added up."""
+    salted = pieces.withColumn("salt", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(salts)))
     own = Window.partitionBy("length", "salt").orderBy("doc_id", "piece", "ids_crc32")
     counts = salted.groupBy("length", "salt").agg(F.count("*").alias("n"))
     before = counts.select("length", "salt", (F.sum("n").over(Window.partitionBy("length").orderBy("salt")) - F.col("n")).alias("before"))
-    return salted.withColumn("own", F.row_number().over(own) - 1).join(F.broadcast(before), ["length", "salt"]).withColumn("nth", F.col("before") + F.col("own")).drop("salt", "own", "before")
+    return salted.withColumn("own", F.row_number().over(own) - 1).join(before, ["length", "salt"]).withColumn("nth", F.col("before") + F.col("own")).drop("salt", "own", "before")
 
 
 def pack(docs: DataFrame, path: str, *, end_id: int = 2, capacity: int = 1024, id_column: str = "doc_id", text_column: str = "text", with_ids: bool = False) -> DataFrame:
@@ -144,11 +144,11 @@ def pack(docs: DataFrame, path: str, *, end_id: int = 2, capacity: int = 1024, i
 
     Null and empty texts are one piece that holds the end id alone; repeated rows are documents of their own; other
     columns are not read; an empty table has no pieces. Documents longer than the capacity are cut without loss, others
-    never. The driver holds a histogram of at most ``capacity`` lengths and the plan made from it.
+    never. The driver holds a histogram of at most ``capacity`` lengths and the plan made from it. Pieces that fill a sequence
+    need no plan: each takes a negative number of its own.
     """
     pieces = stored(tokenized(docs, path, end_id, id_column, text_column, capacity, with_ids))
-    # pieces that fill a sequence need no plan: their ranks are their sequences
-    histogram = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count("*").alias("n")).collect()}
+    histogram = {r["length"]: r["n"] for r in pieces.where(F.col("length") < capacity).groupBy("length").agg(F.count("*").alias("n")).collect()}
     plan = Plan(histogram, capacity)
     spec = docs.sparkSession.sparkContext.broadcast(lookup(plan, capacity))
 
@@ -160,9 +160,11 @@ def pack(docs: DataFrame, path: str, *, end_id: int = 2, capacity: int = 1024, i
             names = [x for x in batch.schema.names if x != "nth"]
             yield pa.RecordBatch.from_arrays([*(batch.column(x) for x in names), pa.array(sequence[at] + nth - low[at]), pa.array(offset[at])], names=[*names, "sequence_id", "offset"])
 
-    order = ranked(pieces)
+    order = ranked(pieces.where(F.col("length") < capacity), max(SALTS, -(-sum(histogram.values()) // RANKED)))
+    columns = ["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset", *["ids"] * with_ids]
+    full = pieces.where(F.col("length") == capacity).withColumns({"sequence_id": -1 - F.monotonically_increasing_id(), "offset": F.lit(0).cast("long")})
     schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in order.schema if f.name != "nth")
-    return order.mapInArrow(place, f"{schema}, sequence_id long, offset long").select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset", *["ids"] * with_ids)
+    return order.mapInArrow(place, f"{schema}, sequence_id long, offset long").select(columns).unionByName(full.select(columns))
 
 
 def lookup(plan: Plan, capacity: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
