@@ -2,6 +2,7 @@
 
 The vocabulary's own library gives the ids of each distinct pre-token, so ids are the library's; what is done
 here is to cut texts where the library's pattern cuts them. Texts with an added token's string go to the library whole.
+A worker knows a pre-token by 64 bits of fingerprint: two of the million that it remembers share them with a chance of 3e-8.
 """
 
 from __future__ import annotations
@@ -9,6 +10,7 @@ from __future__ import annotations
 import functools
 import sys
 import unicodedata
+from itertools import chain
 
 import numpy as np
 
@@ -21,19 +23,18 @@ WHITE_SPACE = (0x09, 0x0A, 0x0B, 0x0C, 0x0D, 0x20, 0x85, 0xA0, 0x1680, *range(0x
 ENDINGS = ("s", "t", "re", "ve", "m", "ll", "d")
 APOSTROPHE, BLANK = 0x27, 0x20
 #: Distinct pre-tokens that a worker remembers before it starts anew.
-REMEMBERED = 250_000
+REMEMBERED = 1_000_000
+#: Code points from here on are neither letters, numbers nor white space.
+CLASSED = 0x40000
 
 
 @functools.cache
 def classes() -> np.ndarray:
     """The class of every code point."""
     out = np.full(sys.maxunicode + 1, OTHER, np.uint8)
-    for point in range(sys.maxunicode + 1):
-        kind = unicodedata.category(chr(point))[0]
-        if kind == "L":
-            out[point] = LETTER
-        elif kind == "N":
-            out[point] = NUMBER
+    kind = np.array([unicodedata.category(chr(point))[0] for point in range(CLASSED)])
+    out[:CLASSED][kind == "L"] = LETTER
+    out[:CLASSED][kind == "N"] = NUMBER
     out[list(WHITE_SPACE)] = SPACE
     return out
 
@@ -72,12 +73,14 @@ def starts_of(points: np.ndarray, bounds: np.ndarray) -> np.ndarray:
     return np.flatnonzero(start)
 
 
-@functools.cache
-def visible_bytes() -> list[str]:
+def visible_bytes() -> np.ndarray:
     """The character by which the vocabulary writes each byte: itself where it is printable Latin-1, else from U+0100 on."""
     shown = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
     hidden = iter(range(0x100, 0x200))
-    return [chr(b) if b in shown else chr(next(hidden)) for b in range(256)]
+    return np.array([b if b in shown else next(hidden) for b in range(256)], "<u2")
+
+
+VISIBLE = visible_bytes()
 
 
 class Encoder:
@@ -92,46 +95,48 @@ class Encoder:
         self.forget()
 
     def forget(self) -> None:
-        self.known: dict[int, int] = {}
-        self.length = np.zeros(1 << 12, np.int64)
-        self.begin = np.zeros(1 << 12, np.int64)
-        self.ids = np.zeros(1 << 14, np.uint32)
-        self.used = 0
+        """What is known of no pre-token: fingerprints in order with their numbers; by number, the ids' count and first place."""
+        self.keys, self.numbers = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+        self.length, self.begin, self.ids = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint32)
 
     def whole(self, text: str) -> np.ndarray:
         """The ids that the library itself gives."""
         return np.array(self.library.encode(text, add_special_tokens=False).ids, np.uint32)
 
-    def learn(self, pieces: list[str], keys: list[int]) -> None:
-        tokenize, visible = self.library.model.tokenize, visible_bytes()
-        for key, piece in zip(keys, pieces, strict=True):
-            ids, n = [x.id for x in tokenize("".join([visible[b] for b in piece.encode()]))], len(self.known)
-            if n == len(self.length):
-                self.length, self.begin = np.resize(self.length, 2 * n), np.resize(self.begin, 2 * n)
-            while self.used + len(ids) > len(self.ids):
-                self.ids = np.resize(self.ids, 2 * len(self.ids))
-            self.ids[self.used : self.used + len(ids)] = ids
-            self.length[n], self.begin[n] = len(ids), self.used
-            self.used += len(ids)
-            self.known[key] = n
+    def ids_of(self, points: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of pre-tokens one after another, and how many each has."""
+        raw = points.astype("<u4").tobytes().decode("utf-32-le").encode()
+        visible = VISIBLE[np.frombuffer(raw, np.uint8)].tobytes().decode("utf-16-le")
+        at = np.concatenate([[0], np.cumsum(1 + (points > 0x7F) + (points > 0x7FF) + (points > 0xFFFF))])
+        tokenize = self.library.model.tokenize
+        ids = [[x.id for x in tokenize(visible[s:e])] for s, e in zip(at[starts].tolist(), at[ends].tolist(), strict=True)]
+        return np.fromiter(chain.from_iterable(ids), np.uint32), np.fromiter(map(len, ids), np.int64, len(ids))
+
+    def learn(self, keys: np.ndarray, points: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> None:
+        ids, count = self.ids_of(points, starts, ends)
+        self.numbers = np.insert(self.numbers, where := np.searchsorted(self.keys, keys), len(self.length) + np.arange(len(keys)))
+        self.keys = np.insert(self.keys, where, keys)
+        self.length = np.concatenate([self.length, count])
+        self.begin = np.concatenate([self.begin, len(self.ids) + np.cumsum(count) - count])
+        self.ids = np.concatenate([self.ids, ids])
 
     def pretokens(self, points: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Starts of the pre-tokens and the number under which each is remembered."""
         starts = starts_of(points, bounds)
         if not len(starts):
             return starts, np.zeros(0, np.int64)
-        if len(self.known) > REMEMBERED:
+        if len(self.keys) > REMEMBERED:
             self.forget()
         ends = np.append(starts[1:], len(points))
         keys = mix(Rolling(self.value[points & 0xFFFF] + (points >> 16).astype(np.uint64)).of(starts, ends) + (ends - starts).astype(np.uint64))
         distinct, first, inverse = np.unique(keys, return_index=True, return_inverse=True)
-        listed = distinct.tolist()
-        new = [k for k, key in enumerate(listed) if key not in self.known]
-        if new:
-            pieces = [points[s:e].astype("<u4").tobytes().decode("utf-32-le") for s, e in zip(starts[first[new]].tolist(), ends[first[new]].tolist(), strict=True)]
-            self.learn(pieces, [listed[k] for k in new])
-        known = self.known
-        return starts, np.fromiter((known[key] for key in listed), np.int64, len(listed))[inverse]
+        at = np.searchsorted(self.keys, distinct)
+        new = np.append(self.keys, np.uint64(0))[at] != distinct if len(self.keys) else np.ones(len(distinct), bool)
+        new |= at == len(self.keys)
+        if new.any():
+            self.learn(distinct[new], points, starts[first[new]], ends[first[new]])
+            at = np.searchsorted(self.keys, distinct)
+        return starts, self.numbers[at][inverse]
 
     def encode(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts one after another, and the n + 1 offsets of the texts in them."""
