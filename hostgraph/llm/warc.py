@@ -20,8 +20,17 @@ LINE = "\r\n"
 REVISIT_PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 
 
+#: What names a record whose row has no id.
+NAMELESS = "<urn:no-page>"
+
+
 def record_uri(page_id: Column) -> Column:
-    return F.concat(F.lit("<urn:page:"), page_id.cast("string"), F.lit(">"))
+    return F.coalesce(F.concat(F.lit("<urn:page:"), page_id.cast("string"), F.lit(">")), F.lit(NAMELESS))
+
+
+def id_of(uri: Column, kind) -> Column:
+    """The id that a record URI names, null where it names none."""
+    return F.when(uri.startswith("<urn:page:"), F.regexp_extract(uri, r"(?s)^<urn:page:(.*)>$", 1)).cast(kind)
 
 
 def header(date: str) -> Column:
@@ -47,9 +56,10 @@ def write_archive(pages: DataFrame, path: str, *, id_column: str = "page_id", ur
 
     Of rows with equal payloads of at least ``revisit_bytes`` the one with the largest id is a response and the others
     revisit it; rows that repeat that id are responses, too. Smaller payloads are all responses. A null payload is empty;
-    a null id is kept, and is the largest only where a payload has no other; an empty table gives an empty archive. Other
-    columns are not read. Payloads are equal if their SHA-256, SHA-1 and size are; the group-by sees digests, never bytes,
-    and is pre-aggregated, so a payload shared by a third of all rows costs one row a task.
+    a null id is kept: it revisits the largest id, and rows without any id are all responses; an empty table gives an empty
+    archive. Other columns are not read. Payloads are equal if their SHA-256, SHA-1 and size are. Which record is the
+    response is found on digests alone; the bytes are shuffled once, after each task has kept one copy of each payload, so
+    a payload shared by a third of all rows costs one row a task.
     """
     body = F.coalesce(F.col(payload_column), F.lit("")).cast("binary")
     rows = pages.select(F.col(id_column).alias("page_id"), F.col(url_column).alias("url"), body.alias("payload"))
@@ -84,10 +94,10 @@ def read_archive(spark: SparkSession, path: str) -> DataFrame:
     told = field("WARC-Payload-Digest")
     kind = headers.schema["page_id"].dataType
     return headers.join(sound, "sha256", "left").select(
-        F.regexp_extract(field("WARC-Record-ID"), r"<urn:page:(.*)>", 1).cast(kind).alias("page_id"),
+        id_of(field("WARC-Record-ID"), kind).alias("page_id"),
         F.nullif(field("WARC-Target-URI"), F.lit("")).alias("url"),
         field("WARC-Type").alias("record_type"),
-        F.nullif(F.regexp_extract(field("WARC-Refers-To"), r"<urn:page:(.*)>", 1), F.lit("")).cast(kind).alias("refers_to"),
+        id_of(field("WARC-Refers-To"), kind).alias("refers_to"),
         "payload_bytes",
         F.when(told == F.concat(F.lit("sha1:"), F.col("held_sha1")), F.col("held_sha1")).otherwise(F.raise_error(F.concat(F.lit("record and payload differ: "), F.col("sha256")))).alias("payload_digest"),
         "header",
