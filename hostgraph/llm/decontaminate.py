@@ -11,9 +11,11 @@ from __future__ import annotations
 import hashlib
 from collections import defaultdict
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -134,8 +136,8 @@ def shards(benchmark: DataFrame, id_column: str, text_column: str, limit: int) -
 FOUND = "hits array<int>, items array<string>"
 
 
-def scan(docs: DataFrame, searches: list[WuManber], carried: str) -> DataFrame:
-    """Adds n_words, the hit word positions and the found items to rows (carried..., body)."""
+def scan(docs: DataFrame, searches: list[WuManber], carried: str) -> tuple[DataFrame, Broadcast]:
+    """Adds n_words, the hit word positions and the found items to rows (carried..., body); and the tables as they were sent out."""
     spec = docs.sparkSession.sparkContext.broadcast(searches)
     names = [x for x in docs.columns if x != "body"]
 
@@ -159,7 +161,7 @@ def scan(docs: DataFrame, searches: list[WuManber], carried: str) -> DataFrame:
                     names=[*names, "n_words", "hits", "items"],
                 )
 
-    return docs.mapInArrow(run, f"{carried}, n_words long, {FOUND}")
+    return docs.mapInArrow(run, f"{carried}, n_words long, {FOUND}"), spec
 
 
 def find_contamination(docs: DataFrame, benchmark: DataFrame, *, id_column: str = "doc_id", text_column: str = "text", item_column: str = "item_id", item_text: str = "text", window: int = 10, pattern_bytes: int = PATTERN_BYTES, keep: list[str] | None = None) -> DataFrame:
@@ -169,20 +171,26 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, *, id_column: str
     occurring window, as sorted text. Null and empty texts have no words and no hits; items with null text or null
     id have no windows; repeated rows each keep a row of their own; an empty benchmark hits nothing. Only the named
     columns are read. The benchmark is broadcast in shards of ``pattern_bytes``; each shard is a pass over the
-    documents, so its size is bounded whatever the benchmark's. A text longer than a step is held by one task.
+    documents whose hits are stored before the next shard is read, so sizes are bounded whatever the benchmark's. A text longer than a step is held by one task.
     """
     body = docs.select(F.col(id_column).alias("doc_id"), F.col(text_column).alias("body"), *(F.col(x).alias(f"kept_{x}") for x in keep or []))
     carried = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in body.schema if f.name != "body")
-    found = [tables(items, window) for items in shards(benchmark, item_column, item_text, pattern_bytes)]
-    if len(found) == 1:
-        return scan(body, found[0], carried)
+    parts = shards(benchmark, item_column, item_text, pattern_bytes)
+    first, second = next(parts), next(parts, None)
+    if second is None:
+        return scan(body, tables(first, window), carried)[0]
     row = stored(body.withColumn("body_row", F.monotonically_increasing_id()))
-    parts = [scan(row, x, f"{carried}, body_row long") for x in found]
-    whole = parts[0]
-    for part in parts[1:]:
-        more = part.select("body_row", F.col("hits").alias("more_hits"), F.col("items").alias("more_items"))
-        whole = whole.join(more, "body_row").withColumns({"hits": F.array_sort(F.array_union("hits", "more_hits")), "items": F.array_sort(F.array_union("items", "more_items"))}).drop("more_hits", "more_items")
-    return whole.drop("body_row")
+    whole, hits = None, None
+    for items in chain([first, second], parts):
+        scanned, held = scan(row, tables(items, window), f"{carried}, body_row long")
+        scanned = stored(scanned)
+        held.destroy()  # one shard's tables at a time are on the driver and the executors
+        whole = scanned.drop("hits", "items") if whole is None else whole
+        own = scanned.where(F.size("hits") > 0).select("body_row", "hits", "items")
+        hits = own if hits is None else hits.unionByName(own)
+    every = hits.groupBy("body_row").agg(*(F.array_sort(F.array_distinct(F.flatten(F.collect_list(x)))).alias(x) for x in ("hits", "items")))
+    none = [F.coalesce(x, F.expr("array()").cast(kind)).alias(x) for x, kind in (("hits", "array<int>"), ("items", "array<string>"))]
+    return whole.join(every, "body_row", "left").select(*whole.drop("body_row").columns, *none)
 
 
 def digest(found: DataFrame) -> DataFrame:
