@@ -1,9 +1,10 @@
 """Quality rules: counts of words, symbols and repeats, then bands of n-gram perplexity for each language.
 
-The model is modified Kneser-Ney over trigrams of UTF-8 bytes (a run of white space is one blank, a text starts and ends
-with a line end). Spark counts trigrams over all documents; the lower orders' continuation counts follow from them. It is
-kept as sorted arrays of trigram keys, a key being the three bytes themselves, so a language has at most 2^24 entries
-however large the corpus is.
+The model is modified Kneser-Ney over runs of four UTF-8 bytes (a run of white space is one blank, a text starts and ends
+with a line end). Spark counts over all documents how many have a run; one less is its count, so that a text is judged by
+all others: what it alone has counts nothing. The continuation counts of the lower orders follow. Each order is kept in sorted arrays of keys, found by binary search; a key is its run's bytes, a hash without
+collisions. A language has at most 2^24 keys of the lower orders however large the corpus is. Those of the highest order
+are cut by ranges into shards of a stated size, and texts take one pass for each set of shards that a broadcast holds.
 """
 
 from __future__ import annotations
@@ -20,17 +21,19 @@ from pyspark.sql import functions as F
 from hostgraph.llm.common import IS_SPACE, per_row, steps, stored, text_bytes
 from hostgraph.llm.textstats import IS_POINT, IS_SYMBOL, Words
 
-END, BLANK = 0x0A, 0x20
-#: Model entries that one broadcast may hold; languages beyond it are scored in further passes.
-ENTRIES = 1 << 24
+ORDER, END, BLANK = 4, 0x0A, 0x20
+#: Keys of the highest order that one broadcast may hold; further ones take further passes.
+ENTRIES = 1 << 22
+#: Keys that a task gathers before it sums them up.
+GATHERED = 1 << 22
 #: Width of a band, in robust standard deviations of the log-perplexity around its median, by language and length class.
-BELOW, ABOVE = 6.0, 4.0
+BELOW, ABOVE = 4.0, 6.0
 #: Groups with fewer documents than this use the band of the nearest wider group.
 LEAST_DOCUMENTS = 30
 
 
 def stream(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Symbols of several texts with two line ends before each and after the last, and where each text's end symbol stands."""
+    """Symbols of several texts with three line ends before each and after the last, and where each text's end symbol stands."""
     space = IS_SPACE[data]
     edge = np.zeros(len(data) + 1, bool)
     edge[offsets] = True
@@ -38,41 +41,23 @@ def stream(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarra
     keep[1:] |= ~space[:-1]
     keep |= edge[:-1]
     size = per_row(keep.astype(np.int64), offsets)
-    row = np.repeat(np.arange(len(size)), size)
-    out = np.full(int(size.sum()) + 2 * (len(size) + 1), END, np.uint8)
-    out[np.arange(len(row)) + 2 * (row + 1)] = np.where(space[keep], BLANK, data[keep])
-    return out, 2 * np.arange(1, len(size) + 1) + np.cumsum(size)
-
-
-def predicted(symbols: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    """Which trigrams of the stream, by their first symbol, predict a symbol of a text: all but those that end on a second line end."""
-    inside = np.ones(len(symbols) - 2, bool)
-    inside[ends[:-1] + 1 - 2] = False  # the line end before the next text
-    inside[len(symbols) - 3] = False
-    return inside
-
-
-def trigram_keys(symbols: np.ndarray) -> np.ndarray:
+    row, pad = np.repeat(np.arange(len(size)), size), ORDER - 1
+    out = np.full(int(size.sum()) + pad * (len(size) + 1), END, np.uint8)
+    out[np.arange(len(row)) + pad * (row + 1)] = np.where(space[keep], BLANK, data[keep])
+    return out, pad * np.arange(1, len(size) + 1) + np.cumsum(size)
+
+
+def grams(symbols: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Keys of the runs that predict a symbol of a text (all but those that end on a line end that only opens the next), by their place, and which those are."""
+    pad = ORDER - 1
+    inside = np.ones(len(symbols) - pad, bool)
+    for k in range(1, pad):
+        inside[ends + k - pad] = False
     wide = symbols.astype(np.uint32)
-    return (wide[:-2] << 16) | (wide[1:-1] << 8) | wide[2:]
-
-
-def count_step(symbols: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Distinct trigram keys of a step and their counts."""
-    used = np.unique(symbols)
-    rank = np.zeros(256, np.int32)
-    rank[used] = np.arange(len(used))
-    dense = rank[symbols]
-    n = len(used)
-    code = ((dense[:-2] * n + dense[1:-1]) * n + dense[2:])[predicted(symbols, ends)]
-    if n**3 <= 4 * len(code) + 1024:
-        count = np.bincount(code, minlength=n**3)
-        code = np.flatnonzero(count)
-        count = count[code]
-    else:
-        code, count = np.unique(code, return_counts=True)
-    wide = used.astype(np.uint32)
-    return (wide[code // (n * n)] << 16) | (wide[code // n % n] << 8) | wide[code % n], count
+    key = np.zeros(len(inside), np.uint32)
+    for k in range(ORDER):
+        key = (key << np.uint32(8)) | wide[k : k + len(inside)]
+    return key, inside
 
 
 def by_language(batch: pa.RecordBatch) -> Iterator[tuple[str, np.ndarray, np.ndarray, np.ndarray]]:
@@ -85,97 +70,145 @@ def by_language(batch: pa.RecordBatch) -> Iterator[tuple[str, np.ndarray, np.nda
             yield name, rows[i:j], data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i]
 
 
-def count_trigrams(docs: DataFrame) -> DataFrame:
-    """``lang, key, n`` over rows (lang, body, keep); rows with keep false are left out."""
+def summed(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct keys in order, and the sums of their counts."""
+    key, n = (np.concatenate(x) for x in zip(*parts, strict=True))
+    order = np.argsort(key)
+    key = key[order]
+    first = np.flatnonzero(np.append(True, key[1:] != key[:-1])) if len(key) else np.zeros(0, np.int64)
+    return key[first], np.add.reduceat(n[order], first) if len(key) else n
+
+
+def count_grams(body: DataFrame) -> DataFrame:
+    """``lang, key, n`` over rows (lang, body): the rows that have a run, less one, where that is not 0. Each task sums what it has read before anything is shuffled."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[str, tuple[np.ndarray, np.ndarray]] = {}
+        held: dict[str, list[tuple[np.ndarray, np.ndarray]]] = {}
         for batch in batches:
-            batch = batch.filter(batch.column("keep"))
             for name, _, data, offsets in by_language(batch):
-                key, n = count_step(*stream(data, offsets))
-                if name in held:
-                    key, at = np.unique(np.concatenate([held[name][0], key]), return_inverse=True)
-                    n = np.bincount(at, np.concatenate([held[name][1], n]), len(key)).astype(np.int64)
-                held[name] = key, n
-        for name, (key, n) in held.items():
-            yield pa.RecordBatch.from_arrays([pa.array([name] * len(key), pa.string()), pa.array(key, pa.int64()), pa.array(n, pa.int64())], names=["lang", "key", "n"])
-
-    return docs.select("lang", "body", "keep").mapInArrow(run, "lang string, key long, n long").groupBy("lang", "key").agg(F.sum("n").alias("n"))
-
-
-def discounts(count: np.ndarray) -> np.ndarray:
-    """The three modified Kneser-Ney discounts, for counts 1, 2 and more, from the counts of counts."""
-    n = [float(np.sum(count == k)) for k in (1, 2, 3, 4)]
+                symbols, ends = stream(data, offsets)
+                key, inside = grams(symbols, ends)
+                row = np.repeat(np.arange(len(ends), dtype=np.uint64), np.diff(np.concatenate([[0], ends[:-1], [len(key)]])))
+                own = np.unique((row[inside] << np.uint64(32)) | key[inside])
+                parts = held.setdefault(name, [])
+                parts.append(np.unique(own.astype(np.uint32), return_counts=True))
+                if len(parts) > 1 and sum(len(k) for k, _ in parts[1:]) > max(GATHERED, len(parts[0][0])):
+                    held[name] = [summed(parts)]
+        for name, parts in held.items():
+            key, n = summed(parts)
+            yield pa.RecordBatch.from_arrays([pa.array([name], pa.string()).take(pa.array(np.zeros(len(key), np.int64))), pa.array(key, pa.int64()), pa.array(n, pa.int64())], names=["lang", "key", "n"])
+
+    return body.select("lang", "body").mapInArrow(run, "lang string, key long, n long").groupBy("lang", "key").agg((F.sum("n") - 1).alias("n")).where("n > 0")
+
+
+def discounts(counts: np.ndarray) -> np.ndarray:
+    """The three modified Kneser-Ney discounts, for counts 1, 2 and more, from how many keys have the counts 1, 2, 3 and 4."""
+    n = counts.astype(float)
     if min(n[:3]) == 0:
         return np.array([0.0, 0.5, 0.5, 0.5])
     y = n[0] / (n[0] + 2 * n[1])
     return np.clip([0.0, 1 - 2 * y * n[1] / n[0], 2 - 3 * y * n[2] / n[1], 3 - 4 * y * n[3] / n[2]], [0.0, 0.05, 0.05, 0.05], [0, 1, 2, 3])
 
 
+def times(count: np.ndarray) -> np.ndarray:
+    return np.array([np.sum(count == k) for k in (1, 2, 3, 4)])
+
+
+def level(key: np.ndarray, count: np.ndarray, discount: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of one order: each key's discounted share of its context, the contexts in order, and the weight that each leaves to the lower order."""
+    context = key >> key.dtype.type(8)
+    distinct, first, owner = np.unique(context, return_index=True, return_inverse=True)
+    total = np.add.reduceat(count, first) if len(key) else count
+    taken = discount[np.minimum(count, 3)]
+    left = np.add.reduceat(taken, first) if len(key) else taken
+    return (count - taken) / total[owner], distinct, left / np.maximum(total, 1)
+
+
+def found(keys: np.ndarray, wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Where wanted keys stand among sorted ones, and which do."""
+    if not len(keys):
+        return np.zeros(len(wanted), np.int64), np.zeros(len(wanted), bool)
+    at = np.minimum(np.searchsorted(keys, wanted), len(keys) - 1)
+    return at, keys[at] == wanted
+
+
+@dataclass
+class Lower:
+    """The orders below the highest, from the distinct symbols before each run of three: probabilities by key, and weights by context."""
+
+    keys: np.ndarray
+    p: np.ndarray
+    left: np.ndarray  # by the two bytes of a context; 1 where it has never been seen
+    pairs: np.ndarray  # probabilities by two bytes
+
+    @classmethod
+    def of(cls, keys: np.ndarray, before: np.ndarray) -> Lower:
+        pair, pair_n = np.unique(keys & np.uint32(0xFFFF), return_counts=True)
+        single, single_n = np.unique(pair & np.uint32(0xFF), return_counts=True)
+        p = np.full(256, 1 / 256)
+        share, _, left = level(single, single_n, discounts(times(single_n)))
+        p = p * (left[0] if len(left) else 1.0)
+        p[single] += share
+        share, context, left = level(pair, pair_n, discounts(times(pair_n)))
+        weight = np.ones(256)
+        weight[context] = left
+        pairs = weight[:, None] * p[None, :]
+        pairs.ravel()[pair] += share
+        share, context, left = level(keys, before, discounts(times(before)))
+        weight = np.ones(1 << 16)
+        weight[context] = left
+        return cls(keys, share + weight[keys >> np.uint32(8)] * pairs.ravel()[keys & np.uint32(0xFFFF)], weight, pairs.ravel())
+
+    def probability(self, wanted: np.ndarray) -> np.ndarray:
+        """Of the last of three bytes, given the other two."""
+        out = self.left[wanted >> np.uint32(8)] * self.pairs[wanted & np.uint32(0xFFFF)]
+        at, held = found(self.keys, wanted)
+        out[held] = self.p[at[held]]
+        return out
+
+
 @dataclass
 class KneserNey:
-    """Sorted trigram keys and their counts; ``table`` spreads them over the alphabet that they use."""
+    """One language's model, or the shard of it whose keys lie in [low, high]: sorted keys, their probabilities, sorted contexts and their weights."""
 
+    low: int
+    high: int
     keys: np.ndarray
-    counts: np.ndarray
-
-    def table(self) -> tuple[np.ndarray, np.ndarray]:
-        """The symbol number of each byte (unused bytes share one more), and log probabilities by three symbol numbers."""
-        used = np.unique(np.concatenate([[END], self.keys >> 16, (self.keys >> 8) & 255, self.keys & 255]))
-        n = len(used) + 1
-        number = np.full(256, n - 1, np.int64)
-        number[used] = np.arange(n - 1)
-        a, b, c = number[self.keys >> 16], number[(self.keys >> 8) & 255], number[self.keys & 255]
-        flat = np.full(n, 1.0 / 257)  # the symbols not in use share what is left of 256 bytes and one end
-        flat[n - 1] = (257 - (n - 1)) / 257
-        pair, follow = np.unique(b * n + c), np.ones(0)
-        follow = np.bincount(b * n + c, minlength=n * n).reshape(n, n)  # distinct symbols before the pair
-        single = np.bincount(pair % n, minlength=n)  # distinct symbols before the symbol
-        one = smooth(single[None, :], flat[None, :])[0]
-        two = smooth(follow, one[None, :])
-        out = np.empty((n, n, n), np.float32)
-        order = np.argsort(a, kind="stable")
-        bounds = np.searchsorted(a[order], np.arange(n + 1))
-        d = discounts(self.counts)
-        for k in range(n):
-            at = order[bounds[k] : bounds[k + 1]]
-            seen = np.zeros((n, n))
-            seen[b[at], c[at]] = self.counts[at]
-            out[k] = np.log(smooth(seen, two, d))
-        return number, out.ravel()
-
-
-def smooth(count: np.ndarray, lower: np.ndarray, discount: np.ndarray | None = None) -> np.ndarray:
-    """Rows of discounted shares plus the lower order, weighted by what was discounted; a row without counts is the lower order."""
-    d = discounts(count[count > 0]) if discount is None else discount
-    level = np.minimum(count, 3).astype(np.int64)
-    taken = d[level]
-    total = count.sum(1, keepdims=True)
-    safe = np.maximum(total, 1)
-    return np.where(total > 0, (count - taken) / safe + taken.sum(1, keepdims=True) / safe * lower, lower)
-
-
-class Scorer:
-    """Log-perplexities of texts under the models of several languages."""
-
-    def __init__(self, models: dict[str, KneserNey]):
-        self.models, self.tables = models, {}
-
-    def log_perplexity(self, name: str, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
-        """Mean of -log p over a text's symbols and its end; NaN for a language without a model."""
-        if name not in self.models:
-            return np.full(len(offsets) - 1, np.nan)
-        if name not in self.tables:
-            self.tables[name] = self.models[name].table()
-        number, logp = self.tables[name]
+    p: np.ndarray
+    contexts: np.ndarray
+    left: np.ndarray
+    lower: Lower
+
+    @classmethod
+    def of(cls, low: int, high: int, keys: np.ndarray, count: np.ndarray, discount: np.ndarray, lower: Lower) -> KneserNey:
+        """From the counts of sorted keys; a shard has all keys of each context that it has."""
+        share, contexts, left = level(keys, count, discount)
+        at = np.searchsorted(contexts, keys >> np.uint32(8))
+        return cls(low, high, keys, share + left[at] * lower.probability(keys & np.uint32(0xFFFFFF)) if len(keys) else share, contexts, left, lower)
+
+    def probability(self, wanted: np.ndarray) -> np.ndarray:
+        """Of the last of four bytes, given the other three."""
+        out = np.empty(len(wanted))
+        at, held = found(self.keys, wanted)
+        out[held] = self.p[at[held]]
+        rest = wanted[~held]
+        at, known = found(self.contexts, rest >> np.uint32(8))
+        weight = np.ones(len(rest))
+        weight[known] = self.left[at[known]]
+        out[~held] = weight * self.lower.probability(rest & np.uint32(0xFFFFFF))
+        return out
+
+    def surprise(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Sums of -log p over the symbols of each text, its end included, as far as this shard has them, and the number of all its symbols."""
         symbols, ends = stream(data, offsets)
-        code = number[symbols]
-        n = int(number.max()) + 1
-        value = logp[(code[:-2] * n + code[1:-1]) * n + code[2:]].astype(np.float64)
-        value[~predicted(symbols, ends)] = 0
-        bounds = np.concatenate([[0], ends[:-1], [len(value)]])
-        return -per_row(value, bounds) / (np.diff(np.concatenate([[1], ends])) - 1)
+        key, inside = grams(symbols, ends)
+        inside &= (key >= self.low) & (key <= self.high)
+        distinct, which = np.unique(key[inside], return_inverse=True)
+        value = np.zeros(len(key))
+        value[inside] = -np.log(self.probability(distinct))[which]
+        pad = ORDER - 1
+        first = np.concatenate([[0], ends[:-1]])  # by place of the run's first symbol
+        return per_row(value, np.append(first, len(value))), ends - np.concatenate([[0], ends[:-1]]) - pad + 1
 
 
 def base_counts(data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
@@ -191,25 +224,55 @@ def failed(counts: np.ndarray, least_words: int, most_repeated: int) -> np.ndarr
     return (counts[:, 0] < least_words) | (100 * counts[:, 4] > most_repeated * counts[:, 0])
 
 
-def models_of(counts: DataFrame, entries: int) -> Iterator[dict[str, KneserNey]]:
-    """The languages' models in groups of at most ``entries`` trigrams, one language at least."""
-    sizes = sorted((r["lang"], r["n"]) for r in counts.groupBy("lang").agg(F.count("*").alias("n")).toLocalIterator())
-    groups, total = [[]], 0
-    for name, n in sizes:
-        if groups[-1] and total + n > entries:
-            groups.append([])
-            total = 0
-        groups[-1].append(name)
-        total += n
-    for names in groups:
-        rows = counts.where(F.col("lang").isin(names)).toArrow()
-        held = {}
-        for name in names:
-            own = rows.filter(pc.equal(rows.column("lang"), name))
-            key, n = own.column("key").to_numpy(), own.column("n").to_numpy()
+def shards(sizes: list[tuple[str, int, int]], entries: int) -> list[list[tuple[str, int, int]]]:
+    """Passes of (language, first prefix, last prefix): ranges of the first two bytes of keys, of at most ``entries`` keys a pass if a prefix has no more."""
+    passes, room = [[]], entries
+    for name, prefix, n in sorted(sizes):
+        if n > room and room < entries:
+            passes.append([])
+            room = entries
+        own = passes[-1]
+        if own and own[-1][0] == name:
+            own[-1] = (name, own[-1][1], prefix)
+        else:
+            own.append((name, prefix, prefix))
+        room -= n
+    # what lies between the prefixes that occur belongs to the shard before it
+    flat = [(k, *x) for k, own in enumerate(passes) for x in own]
+    out = [[] for _ in passes]
+    for at, (k, name, first, _) in enumerate(flat):
+        opens = at == 0 or flat[at - 1][1] != name
+        closes = at + 1 == len(flat) or flat[at + 1][1] != name
+        out[k].append((name, 0 if opens else first, 0xFFFF if closes else flat[at + 1][2] - 1))
+    return out
+
+
+def models_of(counts: DataFrame, entries: int) -> list[dict[str, KneserNey]]:
+    """The languages' models in passes of at most ``entries`` keys of the highest order."""
+    sizes = [tuple(r) for r in counts.groupBy("lang", F.shiftright("key", 16).cast("int").alias("prefix")).agg(F.count("*")).collect()]
+    of_counts = {(r["lang"], r["n"]): r["keys"] for r in counts.where("n <= 4").groupBy("lang", "n").agg(F.count("*").alias("keys")).collect()}
+    short = counts.groupBy("lang", F.col("key").bitwiseAND(0xFFFFFF).alias("key")).agg(F.count("*").alias("n"))
+
+    def arrays(rows: DataFrame) -> dict[str, tuple[np.ndarray, np.ndarray]]:
+        held, out = rows.toArrow(), {}
+        for name in pc.unique(held.column("lang")).to_pylist():
+            own = held.filter(pc.equal(held.column("lang"), name))
+            key, n = own.column("key").to_numpy().astype(np.uint32), own.column("n").to_numpy()
             order = np.argsort(key)
-            held[name] = KneserNey(key[order], n[order])
-        yield held
+            out[name] = key[order], n[order]
+        return out
+
+    passes = []
+    for ranges in shards(sizes, entries) if sizes else []:
+        names = [name for name, _, _ in ranges]
+        lower = {name: Lower.of(*x) for name, x in arrays(short.where(F.col("lang").isin(names))).items()}
+        within = F.lit(False)
+        for name, first, last in ranges:
+            within |= (F.col("lang") == name) & F.shiftright("key", 16).between(first, last)
+        own = arrays(counts.where(within))
+        none = np.zeros(0, np.uint32), np.zeros(0, np.int64)
+        passes.append({name: KneserNey.of(first << 16, (last << 16) | 0xFFFF, *own.get(name, none), discounts(np.array([of_counts.get((name, k), 0) for k in (1, 2, 3, 4)])), lower[name]) for name, first, last in ranges})
+    return passes
 
 
 def length_class(size: np.ndarray) -> np.ndarray:
@@ -217,30 +280,26 @@ def length_class(size: np.ndarray) -> np.ndarray:
     return np.clip(np.floor(np.log2(size + 1.0)), 5, 24).astype(np.int32)
 
 
-def scored(body: DataFrame, models: dict[str, KneserNey], carried: list[str], least_words: int, most_repeated: int, bands=None) -> DataFrame:
-    """Counts, base_failed, length class and log-perplexity of rows (carried..., lang, body); with ``bands``, only rows within them, as they came."""
-    spec = body.sparkSession.sparkContext.broadcast((models, bands))
+def scored(body: DataFrame, models: dict[str, KneserNey], carried: list[str], rules: tuple[int, int] | None) -> DataFrame:
+    """Surprise and symbols of rows (carried..., lang, body), null for a language without a model; with ``rules`` also counts, base_failed and length class."""
+    spec = body.sparkSession.sparkContext.broadcast(models)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, limits = spec.value
-        scorer = Scorer(held)
+        held = spec.value
         for batch in batches:
             for name, rows, data, offsets in by_language(batch):
-                counts = base_counts(data, offsets)
-                bad = failed(counts, least_words, most_repeated)
-                size = length_class(np.diff(offsets))
-                logp = scorer.log_perplexity(name, data, offsets)
                 own = batch.take(pa.array(rows))
-                if limits is not None:
-                    edges = np.array([limits(name, int(c)) for c in size]).reshape(-1, 2)
-                    yield own.filter(pa.array(~bad & (logp >= edges[:, 0]) & (logp <= edges[:, 1]))).select(carried)
-                    continue
-                arrays = [*(own.column(x) for x in carried), *(pa.array(counts[:, k], pa.int64()) for k in range(len(COUNTS))), pa.array(bad), own.column("lang"), pa.array(size), pa.array(logp)]
-                yield pa.RecordBatch.from_arrays(arrays, names=[*carried, *COUNTS, "base_failed", "lang", "length_class", "log_perplexity"])
+                model = held.get(name)
+                surprise, symbols = model.surprise(data, offsets) if model else (np.zeros(len(rows)), np.zeros(len(rows), np.int64))
+                arrays = [*(own.column(x) for x in carried), pa.array(surprise, mask=symbols == 0), pa.array(symbols, pa.int64())]
+                if rules:
+                    counts = base_counts(data, offsets)
+                    arrays += [*(pa.array(counts[:, k], pa.int64()) for k in range(len(COUNTS))), pa.array(failed(counts, *rules)), own.column("lang"), pa.array(length_class(np.diff(offsets)))]
+                yield pa.RecordBatch.from_arrays(arrays, names=[*carried, "surprise", "symbols", *([*COUNTS, "base_failed", "lang", "length_class"] if rules else [])])
 
     kinds = [f"`{x}` {body.schema[x].dataType.simpleString()}" for x in carried]
-    more = [] if bands is not None else [*(f"{c} long" for c in COUNTS), "base_failed boolean", "lang string", "length_class int", "log_perplexity double"]
-    return body.mapInArrow(run, ", ".join([*kinds, *more]))
+    more = [*(f"{c} long" for c in COUNTS), "base_failed boolean", "lang string", "length_class int"] if rules else []
+    return body.mapInArrow(run, ", ".join([*kinds, "surprise double, symbols long", *more]))
 
 
 class Bands:
@@ -279,7 +338,7 @@ def weighted_median(value: np.ndarray, n: np.ndarray) -> float:
 def bands_of(rows: DataFrame, below: float, above: float, least: int) -> Bands:
     """Bands of rows with ``text_hash``: copies of a text count once, else a text with many copies would be its class's whole spread."""
     at = F.round(F.col("log_perplexity") / Bands.STEP).cast("long").alias("at")
-    texts = rows.where("not base_failed").groupBy("lang", "length_class", "text_hash").agg(F.min("log_perplexity").alias("log_perplexity"))
+    texts = rows.where("not base_failed and log_perplexity is not null").groupBy("lang", "length_class", "text_hash").agg(F.min("log_perplexity").alias("log_perplexity"))
     held = texts.groupBy("lang", "length_class", at).agg(F.count("*").alias("n")).collect()
     return Bands([tuple(r) for r in held], below, above, least)
 
@@ -295,40 +354,44 @@ class QualityRules:
 
     A document fails the base rules with fewer than ``least_words`` words or with over ``most_repeated`` percent of its words
     in repeated windows of five; else it is kept if its log-perplexity is within the band of its language and length.
-    A null or empty text has no words and fails; a null language is a language of its own; repeated rows keep a row each;
-    an empty table gives no rows and no bands; only the named columns are read. One broadcast holds the models of as many
-    languages as ``entries`` allows; the others take further passes.
+    A null or empty text has no words and fails; a null language is a language of its own; one in which no
+    two texts of the fitted corpus share a run has no perplexity, and the base rules alone decide; repeated rows keep a row each; an empty table gives no rows and no
+    bands; only the named columns are read. A broadcast holds ``entries`` keys of the highest order; more of them take
+    further passes over the texts, whose sums are added up.
     """
 
     def __init__(self, docs: DataFrame, *, text_column: str = "text", language_column: str | None = "lang", least_words: int = 10, most_repeated: int = 20, below: float = BELOW, above: float = ABOVE, least_documents: int = LEAST_DOCUMENTS, entries: int = ENTRIES):
         self.text_column, self.language_column = text_column, language_column
-        self.least_words, self.most_repeated, self.below, self.above, self.least_documents = least_words, most_repeated, below, above, least_documents
-        body = prepared(docs, [], text_column, language_column).withColumn("keep", F.lit(True))
-        self.models = list(models_of(stored(count_trigrams(body)), entries))
-
-    def passes(self, body: DataFrame, carried: list[str], bands: Bands | None) -> DataFrame:
-        whole = None
-        for models in self.models:
-            rows = body if len(self.models) == 1 else body.where(F.col("lang").isin(list(models)))
-            part = scored(rows, models, carried, self.least_words, self.most_repeated, bands)
-            whole = whole.unionByName(part) if whole is not None else part
-        return whole
-
-    def measured(self, docs: DataFrame, id_column: str) -> DataFrame:
-        return stored(self.passes(prepared(docs, [id_column], self.text_column, self.language_column), [f"kept_{id_column}", "text_hash"], None))
+        self.rules, self.below, self.above, self.least_documents = (least_words, most_repeated), below, above, least_documents
+        self.models = models_of(stored(count_grams(prepared(docs, [], text_column, language_column))), entries)
+
+    def measured(self, docs: DataFrame, keep: list[str]) -> DataFrame:
+        """Counts, base_failed, language, length class and log-perplexity of each row, beside its columns of ``keep``."""
+        body, carried = prepared(docs, keep, self.text_column, self.language_column), [*(f"kept_{x}" for x in keep), "text_hash"]
+        if len(self.models) < 2:
+            rows = scored(body, self.models[0] if self.models else {}, carried, self.rules)
+        else:
+            body = stored(body.withColumn("row", F.monotonically_increasing_id()))
+            rows = scored(body, self.models[0], [*carried, "row"], self.rules)
+            parts = rows.select("row", "surprise", "symbols")
+            for models in self.models[1:]:
+                parts = parts.unionByName(scored(body.where(F.col("lang").isin(list(models))), models, ["row"], None))
+            total = parts.groupBy("row").agg(F.sum("surprise").alias("surprise"), F.max("symbols").alias("symbols"))
+            rows = rows.drop("surprise", "symbols").join(total, "row").drop("row")
+        return stored(rows.withColumn("log_perplexity", F.try_divide("surprise", "symbols")).drop("surprise", "symbols"))
+
+    def verdicts(self, rows: DataFrame) -> DataFrame:
+        """Adds ``lower, upper`` and ``kept`` to measured rows."""
+        bands = bands_of(rows, self.below, self.above, self.least_documents)
+        groups = [(r["lang"], r["length_class"]) for r in rows.select("lang", "length_class").distinct().collect()]
+        edges = rows.sparkSession.createDataFrame([(*g, *map(float, bands(*g))) for g in groups], "lang string, length_class int, lower double, upper double")
+        within = F.col("log_perplexity").isNull() | F.col("log_perplexity").between(F.col("lower"), F.col("upper"))
+        return rows.join(F.broadcast(edges), ["lang", "length_class"]).withColumn("kept", ~F.col("base_failed") & within)
 
     def judge(self, docs: DataFrame, id_column: str = "doc_id") -> DataFrame:
         """``doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept, log_perplexity, lower, upper``."""
-        rows = self.measured(docs, id_column)
-        bands = bands_of(rows, self.below, self.above, self.least_documents)
-        groups = [(r["lang"], r["length_class"]) for r in rows.select("lang", "length_class").distinct().collect()]
-        edges = docs.sparkSession.createDataFrame([(*g, *map(float, bands(*g))) for g in groups], "lang string, length_class int, lower double, upper double")
-        within = F.col("log_perplexity").between(F.col("lower"), F.col("upper"))
-        return rows.join(F.broadcast(edges), ["lang", "length_class"]).select(F.col(f"kept_{id_column}").alias(id_column), *COUNTS, "base_failed", (~F.col("base_failed") & within).alias("kept"), "log_perplexity", "lower", "upper")
+        return self.verdicts(self.measured(docs, [id_column])).select(F.col(f"kept_{id_column}").alias(id_column), *COUNTS, "base_failed", "kept", "log_perplexity", "lower", "upper")
 
     def filter(self, docs: DataFrame) -> DataFrame:
-        """The documents that pass, with all their columns."""
-        columns = docs.columns
-        bands = bands_of(stored(self.passes(prepared(docs, [], self.text_column, self.language_column), ["text_hash"], None)), self.below, self.above, self.least_documents)
-        kept = self.passes(prepared(docs, columns, self.text_column, self.language_column), [f"kept_{x}" for x in columns], bands)
-        return kept.select(*(F.col(f"kept_{x}").alias(x) for x in columns))
+        """The documents that pass, with all their columns. Each is scored once; the measured rows hold the texts until the bands are known."""
+        return self.verdicts(self.measured(docs, docs.columns)).where("kept").select(*(F.col(f"kept_{x}").alias(x) for x in docs.columns))

@@ -220,6 +220,32 @@ def test_archive_round_trip(spark):
     assert warc.round_trip(pages.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("kind", ["long", "string"])
+def test_archive_of_rows_without_ids(spark, kind):
+    big, name = "x" * 1500, (lambda i: i) if kind == "long" else lambda i: None if i is None else str(i)
+    rows = [(name(i), None, h) for i, h in [(None, big), (4, big), (7, big), (None, None), (None, "y" * 1200), (None, "y" * 1200), (None, big)]]
+    got = warc.round_trip(spark.createDataFrame(rows, f"page_id {kind}, url string, html string")).collect()
+    found = Counter((r.page_id, r.record_type, r.refers_to, len(r.payload)) for r in got)
+    expected = {(None, "revisit", 7, 1500): 2, (4, "revisit", 7, 1500): 1, (7, "response", None, 1500): 1, (None, "response", None, 0): 1, (None, "response", None, 1200): 2}
+    assert found == {(name(a), b, name(c), d): n for (a, b, c, d), n in expected.items()}
+
+
+def test_rows_without_ids_are_kept(spark):
+    """Null ids, null texts and repeated rows: each operator gives every row back."""
+    path = bpe.tokenizer_path(queries.VOCABULARY)
+    text = " ".join(f"word{k % 40}" for k in range(120))
+    rows = [(None, text), (None, text), (None, None), (1, text), (2, None), (2, ""), (None, "a b c")]
+    docs = frame(spark, rows)
+    ids = sorted(str(i) for i, _ in rows)
+    labels = spark.createDataFrame([(None, 1, 0), (1, None, 0), (2, 0, 1)], "doc_id long, quality int, toxic int")
+    results = [
+        hmm.score_texts(docs), suffixes.remove_repeats(docs, width=60, passage=30), decontaminate.digest(decontaminate.find_contamination(docs, spark.createDataFrame([(1, "word1 word2")], "item_id long, text string"))),
+        tokencount.count_tokens(docs, path), packing.pack(docs, path), quality.score_quality(docs, quality.fit_classifier(docs, labels)), parity.link_documents(docs), rules.QualityRules(docs).judge(docs),
+    ]
+    for got in results:
+        assert sorted(str(r.doc_id) for r in got.collect()) == ids
+
+
 def brute_links(rows, width, percent):
     sets = []
     for i, t in rows:
@@ -282,12 +308,86 @@ def test_quality_rules(spark):
     assert rules.QualityRules(empty).judge(empty).count() == 0
 
 
-def test_perplexity_model_is_a_distribution():
-    texts = ["the cat sat", "the dog sat on the mat", "a cat"] * 3
-    data = np.frombuffer("".join(texts).encode(), np.uint8)
-    offsets = np.concatenate([[0], np.cumsum([len(t) for t in texts])])
-    keys, n = rules.count_step(*rules.stream(data, offsets))
-    number, table = rules.KneserNey(keys, n).table()
-    size = number.max() + 1
-    sums = np.exp(table.reshape(size, size, size).astype(float)).sum(2)
-    assert np.allclose(sums, 1, atol=1e-5)
+def brute_kneser_ney(texts, order=4):
+    """Modified Kneser-Ney by dictionaries, over numbers of other texts: the probability of a byte after three others."""
+    counts = [Counter() for _ in range(order + 1)]
+    for t in texts:
+        b = [10] * (order - 1) + list(t.encode()) + [10]
+        counts[order].update({tuple(b[k : k + order]) for k in range(len(b) - order + 1)})
+    counts[order] = Counter({g: c - 1 for g, c in counts[order].items() if c > 1})
+    for k in range(order - 1, 0, -1):
+        counts[k] = Counter(g[1:] for g in counts[k + 1])
+    sums, discount = [Counter() for _ in range(order + 1)], {}
+    left = [Counter() for _ in range(order + 1)]
+    for k in range(1, order + 1):
+        n = [sum(c == j for c in counts[k].values()) for j in (1, 2, 3, 4)]
+        if min(n[:3]) == 0:
+            discount[k] = [0, 0.5, 0.5, 0.5]
+        else:
+            y = n[0] / (n[0] + 2 * n[1])
+            discount[k] = [0, *(min(j, max(0.05, j - (j + 1) * y * n[j] / n[j - 1])) for j in (1, 2, 3))]
+        for g, c in counts[k].items():
+            sums[k][g[:-1]] += c
+            left[k][g[:-1]] += discount[k][min(c, 3)]
+
+    def p(g):
+        if not g:
+            return 1 / 256
+        k, h = len(g), g[:-1]
+        if not sums[k][h]:
+            return p(g[1:])
+        c = counts[k][g]
+        return (c - discount[k][min(c, 3)]) / sums[k][h] + left[k][h] / sums[k][h] * p(g[1:])
+
+    return p
+
+
+def toy_texts(seed=11, n=60):
+    rnd = random.Random(seed)
+    words = ["".join(rnd.choice("abcdeé") for _ in range(rnd.randint(1, 5))) for _ in range(30)]
+    return [" ".join(rnd.choice(words) for _ in range(rnd.randint(1, 40))) for _ in range(n)]
+
+
+@pytest.mark.parametrize("entries", [1 << 22, 60])
+def test_perplexities_are_kneser_ney(spark, entries):
+    texts = {"x": toy_texts(), "y": toy_texts(12, 25)}
+    rows = [(k, t, name) for name, own in texts.items() for k, t in enumerate(own)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    fitted = rules.QualityRules(docs, entries=entries)
+    assert (len(fitted.models) > 3) == (entries == 60)
+    other = spark.createDataFrame([(1000, "ab zq\n\n cd", "x"), (1001, "", "y"), (1002, "one two " * 8, "new"), (1003, "\t", "x")], docs.schema)
+    got = {(r.doc_id, r.lang): r for r in fitted.measured(docs.unionByName(other), ["doc_id"]).withColumnRenamed("kept_doc_id", "doc_id").collect()}
+    models = {name: brute_kneser_ney(own) for name, own in texts.items()}
+    more = [(1000, "ab zq cd", "x"), (1001, "", "y"), (1003, " ", "x")]
+    for k, t, name in [*rows, *more]:
+        b = [10, 10, 10, *t.encode(), 10]
+        logs = [-np.log(models[name](tuple(b[i : i + 4]))) for i in range(len(b) - 3)]
+        assert got[k, name].log_perplexity == pytest.approx(np.mean(logs), rel=1e-9)
+    assert got[1002, "new"].log_perplexity is None
+    seen = {r.doc_id: r for r in fitted.judge(docs.unionByName(other)).collect()}
+    assert seen[1002].kept is False  # repeated windows
+    for context in ((10, 10, 10), (97, 98, 99), (0, 0, 0), (32, 97, 98)):
+        assert sum(models["x"]((*context, c)) for c in range(256)) == pytest.approx(1)
+
+
+def test_bands_reject_on_both_sides(spark):
+    rnd = random.Random(13)
+    words = ["".join(rnd.choice("abcdefghijklmnop") for _ in range(rnd.randint(2, 9))) for _ in range(300)]
+    usual = [" ".join(rnd.choice(words) for _ in range(32)) for _ in range(150)]
+    high = "".join(chr(0x21 + rnd.randrange(90)) + (" " if k % 6 == 5 else "") for k in range(190))
+    rows = [*enumerate(usual), (1000, high)]
+    docs = spark.createDataFrame([(k, t, "en") for k, t in rows], "doc_id long, text string, lang string")
+    fitted = rules.QualityRules(docs, below=4, above=4)
+    got = {r.doc_id: r for r in fitted.judge(docs).collect()}
+    assert not got[1000].kept and got[1000].log_perplexity > got[1000].upper and not got[1000].base_failed
+    assert sum(got[k].kept for k in range(150)) >= 140
+    narrow = {r.doc_id: r for r in rules.QualityRules(docs, below=1, above=1).judge(docs).collect()}
+    assert any(r.log_perplexity < r.lower and not r.kept for r in narrow.values())
+    value = sorted(round(r.log_perplexity, 3) for r in got.values() if not r.base_failed)
+    middle = value[(len(value) - 1) // 2]
+    spread = 1.4826 * sorted(abs(v - middle) for v in value)[(len(value) - 1) // 2]
+    own = [r for r in got.values() if not r.base_failed]
+    if len({int(np.floor(np.log2(len(t.encode()) + 1))) for _, t in rows}) == 1:
+        assert all(r.lower == pytest.approx(middle - 4 * spread, abs=5e-3) for r in own)
+    assert fitted.filter(docs).count() == sum(r.kept for r in got.values())
+    assert fitted.filter(docs).columns == docs.columns
