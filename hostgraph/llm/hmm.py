@@ -1,8 +1,9 @@
 """Hidden Markov language model: Baum-Welch over all training texts, exact sequence likelihood by the scaled forward recursion.
 
-Frequent words have a code and emission probabilities of their own in every state; all others share the code of rare
-words, whose emissions a state-free share of each word refines, so a word's probability is exact and vocabularies may grow
-without bound: rare words are joined to their counts in Spark, never held by one worker. Expected counts of an iteration
+Frequent words have a code and emission probabilities of their own in every state. All others have the code of their
+ending, a class whose emissions by state the model learns as well; a word's share of its class refines them. So every word
+has emissions by state, they sum to 1, and vocabularies may grow without bound: the words of classes are joined to their
+counts in Spark, never held by one worker. Expected counts of an iteration
 are summed by each task and then across partitions by blocks; the driver holds states x codes numbers.
 """
 
@@ -11,17 +12,19 @@ from __future__ import annotations
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
+from zlib import crc32
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from hostgraph.llm.common import crc_bucket, per_row, split_mix, steps, stored, text_bytes
 
-RARE, END, FIRST = 0, 1, 2
-#: Codes are unsigned 16-bit numbers: that many words at most have one, each seen LEAST times or more.
-CODED, LEAST = 60_000, 3
+END, FIRST = 0, 1
+#: Codes are unsigned 16-bit numbers: that many words at most have one of their own, each seen LEAST times or more, and
+#: that many classes the others, by their last bytes.
+CODED, LEAST, CLASSES, ENDING = 60_000, 3, 4096, 2
 #: Distinct words that a task counts before it passes them on, tokens that one vectorised step holds, values a block has.
 COUNTED, STEP_TOKENS, BLOCK = 400_000, 1 << 20, 1 << 13
 #: The base score's addend, and the weight in tokens of the corpus shares that smooth a state's emissions.
@@ -60,29 +63,42 @@ def join_rows(data: np.ndarray, offsets: np.ndarray, i: int, j: int) -> bytes:
 
 @dataclass
 class Lexicon:
-    """Coded words with their training counts, and what is known of the rest."""
+    """Coded words with their training counts, and the classes of the rest."""
 
     codes: dict[bytes, int]
-    count: np.ndarray  # by code; END: training texts, RARE: tokens of words without a code
+    count: np.ndarray  # by code; END: training texts, then coded words, then the tokens of each class
     words: int  # distinct training tokens, the end included if there is a training text
     tokens: int
-    rare_words: int
+    class_words: np.ndarray  # distinct words of each class
     rare_once: int
 
+    @property
+    def first_class(self) -> int:
+        return FIRST + len(self.codes)
+
     def base(self, c):
         return np.log10((c + BASE_ADD) / (self.tokens + BASE_ADD * (self.words + 1)))
 
     @property
     def discount(self) -> float:
-        """What is taken from each rare word's count for words never seen: their share is that of rare words seen once."""
-        return min(0.9, max(0.1, self.rare_once / self.rare_words)) if self.rare_words else 0.0
+        """What is taken from the count of each word in a class for words never seen: their share is that of such words seen once."""
+        return min(0.9, max(0.1, self.rare_once / n)) if (n := int(self.class_words.sum())) else 0.0
+
+    def rare_share(self, c, held, kinds):
+        """A word's probability in its class, as a column of counts; 0 stands for all words never seen. ``held, kinds``: the class's tokens and words."""
+        return F.when(c > 0, (c - self.discount) / held).when(held > 0, self.discount * kinds / held).otherwise(1.0)
+
+    def classes(self, spark: SparkSession) -> DataFrame:
+        rows = zip(range(CLASSES), self.count[self.first_class :].tolist(), self.class_words.tolist(), strict=True)
+        return spark.createDataFrame(list(rows), "class long, held long, kinds long")
+
+
+def class_of(word: bytes) -> int:
+    return crc32(word[-ENDING:]) % CLASSES
+
 
-    def rare_share(self, c):
-        """A rare word's probability among rare words, as a column of counts; 0 stands for all words never seen."""
-        if not self.rare_words:
-            return F.lit(1.0)
-        held = float(self.count[RARE])
-        return F.when(c > 0, (c - self.discount) / held).otherwise(self.discount * self.rare_words / held)
+def class_column(word: str):
+    return F.crc32(F.substring(word, -ENDING, ENDING)) % CLASSES
 
 
 def lexicon_of(counts: DataFrame, texts: int, coded: int) -> Lexicon:
@@ -90,13 +106,16 @@ def lexicon_of(counts: DataFrame, texts: int, coded: int) -> Lexicon:
     words, n = top.column("word").to_pylist(), top.column("n").to_numpy()
     last = (int(n[-1]), words[-1]) if len(words) == coded else None
     rare = F.col("n") < LEAST if last is None else (F.col("n") < LEAST) | (F.col("n") < last[0]) | ((F.col("n") == last[0]) & (F.col("word") > F.lit(bytearray(last[1]))))
-    total, size, rare_tokens, rare_words, once = counts.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*"), F.coalesce(F.sum(F.when(rare, F.col("n"))), F.lit(0)), F.count_if(rare), F.count_if(rare & (F.col("n") == 1))).first()
-    return Lexicon({w: FIRST + k for k, w in enumerate(words)}, np.concatenate([[rare_tokens, texts], n]), size + (texts > 0), total + texts, rare_words, once)
+    held = np.zeros((CLASSES, 3), np.int64)
+    for r in counts.where(rare).groupBy(class_column("word").alias("class")).agg(F.sum("n").alias("n"), F.count("*").alias("words"), F.count_if(F.col("n") == 1).alias("once")).collect():
+        held[r["class"]] = r["n"], r["words"], r["once"]
+    total, size = int(n.sum() + held[:, 0].sum()), len(words) + int(held[:, 1].sum())
+    return Lexicon({w: FIRST + k for k, w in enumerate(words)}, np.concatenate([[texts], n, held[:, 0]]), size + (texts > 0), total + texts, held[:, 1], int(held[:, 2].sum()))
 
 
 def encode(body: DataFrame, lexicon: Lexicon) -> DataFrame:
-    """Rows (doc_id, train, body) as codes: ``doc_id, train, n, codes, rare`` (rare: words without a code and how often)."""
-    spec = body.sparkSession.sparkContext.broadcast(lexicon.codes)
+    """Rows (doc_id, train, body) as codes: ``doc_id, train, n, codes, rare`` (rare: words without a code of their own and how often)."""
+    spec, first_class = body.sparkSession.sparkContext.broadcast(lexicon.codes), lexicon.first_class
     kind = body.schema["doc_id"].dataType.simpleString()
     entry = pa.list_(pa.struct([("word", pa.binary()), ("times", pa.int64())]))
 
@@ -109,8 +128,8 @@ def encode(body: DataFrame, lexicon: Lexicon) -> DataFrame:
                 codes, rare = [], []
                 for k in range(i, j):
                     words = words_of(raw[offsets[k] : offsets[k + 1]])
-                    own = [code(w, RARE) for w in words]
-                    odd = Counter(w for w, c in zip(words, own, strict=True) if not c)
+                    own = [code(w) or first_class + class_of(w) for w in words]
+                    odd = Counter(w for w, c in zip(words, own, strict=True) if c >= first_class)
                     rare.append([{"word": w, "times": n} for w, n in odd.items()])
                     own.append(END)
                     codes.append(np.array(own, "<u2").tobytes())
@@ -166,16 +185,16 @@ class Batch:
         self.codes[where] = codes
         self.size, self.begin = size, begin
 
-    def forward(self, model: Model) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    def forward(self, model: Model, kind: type = np.float64) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Scaled forward values, scales and emissions of every token."""
-        emission = model.emit.astype(np.float32)[self.codes]
+        emission = model.emit.astype(kind)[self.codes]
         alpha = emission.copy()
-        scale = np.empty(len(alpha), np.float32)
-        move = model.move.astype(np.float32)
+        scale = np.empty(len(alpha), kind)
+        move = model.move.astype(kind)
         before = None
         for a, b in zip(self.at[:-1].tolist(), self.at[1:].tolist(), strict=True):
             now = alpha[a:b]
-            now *= model.start.astype(np.float32) if before is None else before[: b - a] @ move
+            now *= model.start.astype(kind) if before is None else before[: b - a] @ move
             total = now.sum(1)
             scale[a:b] = total
             now /= total[:, None]
@@ -194,7 +213,7 @@ class Batch:
 
     def expected(self, model: Model) -> np.ndarray:
         """Log-likelihood, then expected starts, moves and emissions, in one flat array."""
-        alpha, scale, weight = self.forward(model)
+        alpha, scale, weight = self.forward(model, np.float32)  # counts of an iteration need no more
         states, move = len(model.start), model.move.astype(np.float32).T.copy()
         weight /= scale[:, None]
         gamma = alpha.copy()
@@ -213,11 +232,11 @@ class Batch:
         return np.concatenate([[float(np.log10(scale.astype(np.float64)).sum())], gamma[: self.at[1]].sum(0), moves.ravel(), emitted.ravel()])
 
 
-def sequences(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray]]:
-    """Rows in steps of about STEP_TOKENS tokens: rows, codes and lengths."""
+def sequences(batches: Iterator[pa.RecordBatch], tokens: int = STEP_TOKENS) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray]]:
+    """Rows in steps of about so many tokens: rows, codes and lengths."""
     for batch in batches:
         data, offsets = text_bytes(batch.column("codes"))
-        for i, j in steps(offsets, 2 * STEP_TOKENS):
+        for i, j in steps(offsets, 2 * tokens):
             yield batch.slice(i, j - i), np.frombuffer(data[offsets[i] : offsets[j]].tobytes(), "<u2").astype(np.int64), np.diff(offsets[i : j + 1]) // 2
 
 
@@ -278,27 +297,28 @@ def train(body: DataFrame, *, states: int, iterations: int, coded: int, stay: fl
 def score(trained: Trained, encoded: DataFrame) -> DataFrame:
     """``doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score`` of encoded rows."""
     lexicon, model = trained.lexicon, trained.model
-    spec = encoded.sparkSession.sparkContext.broadcast((model, lexicon.base(lexicon.count), int(lexicon.count[END] > 0)))
+    own_base = lexicon.base(lexicon.count)
+    own_base[lexicon.first_class :] = 0.0
+    spec = encoded.sparkSession.sparkContext.broadcast((model, own_base, int(lexicon.count[END] > 0), lexicon.first_class))
     names = ["row", "doc_id", "train", "n", "rare"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, base, end_known = spec.value
-        base = base.copy()
-        base[RARE] = 0.0
-        for rows, codes, length in sequences(batches):
+        held, base, end_known, first_class = spec.value
+        for rows, codes, length in sequences(batches, STEP_TOKENS // 2):
             batch = Batch(codes, length)
             likelihood = batch.log10(batch.forward(held)[1])
             bounds = np.concatenate([[0], np.cumsum(length)])
-            known = per_row((codes >= FIRST).astype(np.int64), bounds) + end_known
+            known = per_row(((codes >= FIRST) & (codes < first_class)).astype(np.int64), bounds) + end_known
             yield pa.RecordBatch.from_arrays([*(rows.column(x) for x in names), pa.array(likelihood), pa.array(per_row(base[codes], bounds)), pa.array(known, pa.int64())], names=[*names, "coded_score", "coded_base", "coded_known"])
 
     kind = encoded.schema["doc_id"].dataType.simpleString()
     rows = encoded.withColumn("row", F.monotonically_increasing_id())
     scored = stored(rows.select(*names, "codes").mapInArrow(run, f"row long, doc_id {kind}, train boolean, n long, rare array<struct<word: binary, times: bigint>>, coded_score double, coded_base double, coded_known long"))
     odd = scored.select("row", F.explode("rare").alias("r")).select("row", "r.word", "r.times").join(trained.counts.withColumnRenamed("n", "c"), "word", "left")
+    odd = odd.withColumn("class", class_column("word")).join(F.broadcast(lexicon.classes(encoded.sparkSession)), "class")
     c = F.coalesce(F.col("c"), F.lit(0))
     base = F.log10((c + F.lit(BASE_ADD)) / F.lit(lexicon.tokens + BASE_ADD * (lexicon.words + 1)))
-    more = odd.groupBy("row").agg(F.sum(F.col("times") * F.log10(lexicon.rare_share(c))).alias("rare_score"), F.sum(F.col("times") * base).alias("rare_base"), F.sum(F.when(c > 0, F.col("times"))).alias("rare_known"))
+    more = odd.groupBy("row").agg(F.sum(F.col("times") * F.log10(lexicon.rare_share(c, F.col("held"), F.col("kinds")))).alias("rare_score"), F.sum(F.col("times") * base).alias("rare_base"), F.sum(F.when(c > 0, F.col("times"))).alias("rare_known"))
     zero = lambda x: F.coalesce(F.col(x), F.lit(0))
     return scored.join(more, "row", "left").select(
         "doc_id",
@@ -315,8 +335,8 @@ def score_texts(docs: DataFrame, *, id_column: str = "doc_id", text_column: str
     """Trains on the rows whose id is not held out and scores every row.
 
     Null and empty texts are one end token; a null id counts as the text ''; repeated rows each count and keep a row;
-    other columns are not read; without training rows the model is uniform over its states and knows only ends and rare
-    words; an empty table has no rows. Every iteration reads every training token.
+    other columns are not read; without training rows the model is uniform over its states and knows only ends and classes;
+    an empty table has no rows. Every iteration reads every training token.
     """
     trained, encoded = train(prepared(docs, id_column, text_column, folds), states=states, iterations=iterations, coded=coded, stay=stay)
     return score(trained, encoded)

@@ -36,10 +36,11 @@ def by_id(df):
     return sorted((tuple(r) for r in df.collect()), key=str)
 
 
-def test_hidden_markov_scores_are_exact_likelihoods(spark):
+@pytest.mark.parametrize("coded", [1000, 20])
+def test_hidden_markov_scores_are_exact_likelihoods(spark, coded):
     rows = edge_rows()
     docs = frame(spark, rows)
-    trained, encoded = hmm.train(hmm.prepared(docs, "doc_id", "text", 10), states=3, iterations=4, coded=1000, stay=0.9)
+    trained, encoded = hmm.train(hmm.prepared(docs, "doc_id", "text", 10), states=3, iterations=4, coded=coded, stay=0.9)
     assert trained.history == sorted(trained.history)
     got = {}
     for r in hmm.score(trained, encoded).collect():
@@ -58,14 +59,16 @@ def test_hidden_markov_scores_are_exact_likelihoods(spark):
         assert r.base_score == pytest.approx(sum(np.log10((count[w] + 0.1) / (n + 0.1 * (v + 1))) for w in tokens))
         alpha, total = model.start, 0.0
         for k, w in enumerate(tokens):
-            code = 1 if w == "end" else lex.codes.get(w, 0)
+            code = 0 if w == "end" else lex.codes.get(w) or lex.first_class + hmm.class_of(w)
             alpha = (alpha if k == 0 else alpha @ model.move) * model.emit[code]
-            if code == 0:
-                c = count[w]
-                alpha = alpha * ((c - lex.discount) / lex.count[0] if c else lex.discount * lex.rare_words / lex.count[0] if lex.rare_words else 1.0)
+            if code >= lex.first_class:
+                c, held, kinds = count[w], lex.count[code], lex.class_words[code - lex.first_class]
+                alpha = alpha * ((c - lex.discount) / held if c else lex.discount * kinds / held if held else 1.0)
             total += np.log10(alpha.sum())
             alpha = alpha / alpha.sum()
-        assert r.score == pytest.approx(total, rel=1e-4)
+        assert r.score == pytest.approx(total, rel=1e-9)
+    assert model.emit.shape == (lex.first_class + hmm.CLASSES, 3) and np.allclose(model.emit.sum(0), 1)
+    assert (lex.class_words > 0).sum() > (5 if coded == 20 else 0)
     assert hmm.score_texts(docs.limit(0)).count() == 0
 
 
