@@ -107,8 +107,9 @@ def popular_terms(terms: DataFrame, k: int = 1000, stop_words: tuple[str, ...] =
 
 def term_precision_recall(tokens: DataFrame, terms: DataFrame, prefix: str, levels: tuple[int, ...] = LEVELS) -> DataFrame:
     """For each level k: the share of a page's words among the k most popular terms, and of those terms that the page has. One join serves all levels."""
-    each = tokens.select("page_id", F.size("tokens").alias("total"), F.explode_outer("tokens").alias("term")).groupBy("page_id", "total", "term").agg(F.count("*").alias("times"))
-    joined = each.join(F.broadcast(terms.select("term", "rank")), "term", "left")
+    each = tokens.select("page_id", F.size("tokens").alias("total"), F.explode_outer("tokens").alias("term"))
+    # ranks are found before anything is shuffled; all words without a rank are one row a page
+    joined = each.join(F.broadcast(terms.select("term", "rank")), "term", "left").groupBy("page_id", "total", "rank").agg(F.count("*").alias("times"))
     own = joined.groupBy("page_id").agg(
         F.max("total").alias("total"),
         *(F.sum(F.when(F.col("rank") <= k, F.col("times")).otherwise(0)).alias(f"t{k}") for k in levels),
@@ -120,16 +121,33 @@ def term_precision_recall(tokens: DataFrame, terms: DataFrame, prefix: str, leve
 
 
 def trigram_stats(tokens: DataFrame) -> DataFrame:
-    """``tri_likelihood``: minus the mean, over distinct word trigrams, of the log of their share of the page's trigrams; ``tri_entropy``: the entropy of those shares. Pages under three words have 0."""
+    """``tri_likelihood``: minus the mean, over distinct word trigrams, of the log of their share of the page's trigrams; ``tri_entropy``: the entropy of those shares. Pages under three words have 0.
+
+    A page's trigrams are sorted and counted inside its row, by 64-bit hashes, so nothing is shuffled.
+    """
     n = F.size("tokens")
-    grams = F.when(n >= 3, F.transform(F.sequence(F.lit(0), n - 3), lambda i: F.concat_ws(" ", F.get("tokens", i), F.get("tokens", i + 1), F.get("tokens", i + 2)))).otherwise(F.array().cast("array<string>"))
-    each = tokens.select("page_id", F.explode_outer(grams).alias("g")).groupBy("page_id", "g").agg(F.count("g").alias("n"))
-    total = each.groupBy("page_id").agg(F.sum("n").alias("all"), F.count("g").alias("kinds"), F.sum(F.when(F.col("n") > 0, F.log("n"))).alias("logs"), F.sum(F.when(F.col("n") > 0, F.col("n") * F.log("n"))).alias("weighted"))
-    has = F.col("all") > 0
-    return total.select(
+    grams = F.when(n >= 3, F.transform(F.sequence(F.lit(0), n - 3), lambda i: F.xxhash64(F.get("tokens", i), F.get("tokens", i + 1), F.get("tokens", i + 2)))).otherwise(F.array().cast("array<bigint>"))
+
+    def closed(run, x):
+        """The sums after the run before ``x`` has ended."""
+        ends, size = (run["run"] > 0) & (run["last"] != x), run["run"]
+        return F.when(ends, run["kinds"] + 1).otherwise(run["kinds"]), F.when(ends, run["logs"] + F.log(size)).otherwise(run["logs"]), F.when(ends, run["weighted"] + size * F.log(size)).otherwise(run["weighted"])
+
+    def add(run, x):
+        kinds, logs, weighted = closed(run, x)
+        return F.struct(x.alias("last"), F.when(run["last"] == x, run["run"] + 1.0).otherwise(F.lit(1.0)).alias("run"), kinds.alias("kinds"), logs.alias("logs"), weighted.alias("weighted"))
+
+    def last(run):
+        size = run["run"]
+        return F.when(size > 0, F.struct((run["kinds"] + 1).alias("kinds"), (run["logs"] + F.log(size)).alias("logs"), (run["weighted"] + size * F.log(size)).alias("weighted")))
+
+    empty = F.struct(F.lit(0).cast("bigint").alias("last"), *(F.lit(0.0).alias(x) for x in ("run", "kinds", "logs", "weighted")))
+    summed = tokens.select("page_id", (n - 2).alias("all"), F.aggregate(F.sort_array(grams), empty, add, last).alias("s"))
+    has = F.col("s").isNotNull()
+    return summed.select(
         "page_id",
-        F.when(has, F.log("all") - F.col("logs") / F.col("kinds")).otherwise(F.lit(0.0)).alias("tri_likelihood"),
-        F.when(has, F.log("all") - F.col("weighted") / F.col("all")).otherwise(F.lit(0.0)).alias("tri_entropy"),
+        F.when(has, F.log("all") - F.col("s.logs") / F.col("s.kinds")).otherwise(F.lit(0.0)).alias("tri_likelihood"),
+        F.when(has, F.log("all") - F.col("s.weighted") / F.col("all")).otherwise(F.lit(0.0)).alias("tri_entropy"),
     )
 
 

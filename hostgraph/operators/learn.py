@@ -40,6 +40,12 @@ def fit_bag(df: DataFrame, features: list[str], r: float = 30.0, bags: int = 10,
     return forest.fit(assembled(df, features, r).where("is_spam IS NOT NULL"))
 
 
+def fit_exact_bag(df: DataFrame, features: list[str], r: float = 30.0, bags: int = 10, depth: int = 5, mode: str = "weight") -> list:
+    """Trees on bootstrap sets of exactly the original size; ``bag_vote`` takes the list as it takes a forest."""
+    drawn = cut(bootstrap_rows(df.where("is_spam IS NOT NULL"), bags))
+    return [fit_tree(drawn.where(F.col("bag") == k), features, r, depth, mode) for k in range(bags)]
+
+
 def bootstrap_rows(df: DataFrame, bags: int, key: str = "host_id") -> DataFrame:
     """Exact bootstrap sets: for each bag as many draws with replacement as there are rows, by integer hash, so alike on any cluster."""
     numbered = df.withColumn("nth", F.row_number().over(Window.orderBy(key)) - 1)
@@ -75,7 +81,7 @@ def tree_exprs(model, names: list[str]) -> list[str]:
 def bag_vote(model, df: DataFrame, features: list[str]) -> DataFrame:
     """``host_id, p``: share of trees whose class is spam (each tree one vote)."""
     filled = df.select("host_id", *(F.coalesce(F.col(c).cast("double"), F.lit(0.0)).alias(c) for c in features))
-    trees = tree_exprs(model, features)
+    trees = [tree for one in (model if isinstance(model, list) else [model]) for tree in tree_exprs(one, features)]
     votes = sum((F.expr(t) for t in trees[1:]), F.expr(trees[0]))
     return filled.select("host_id", (votes / len(trees)).alias("p"))
 

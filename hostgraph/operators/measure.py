@@ -60,6 +60,13 @@ def paired_fold_test(one: DataFrame, two: DataFrame, labels: DataFrame) -> DataF
     return diff.agg(F.avg("d").alias("mean_gain"), F.count("*").alias("folds"), (F.avg("d") / (F.stddev_samp("d") / F.sqrt(F.count("*")))).alias("t"))
 
 
+def walk_report(edges: DataFrame, nodes: DataFrame, rounds: int) -> DataFrame:
+    """``rounds, edge_passes, edges_read, nodes, state_bytes`` of a walk: a round reads each distinct edge once and keeps an id and a value (16 bytes) a node."""
+    n = edges.where("src <> dst").select("src", "dst").distinct().agg(F.count("*").alias("edges"))
+    held = nodes.select("node").distinct().agg(F.count("*").alias("nodes"))
+    return n.join(held).select(F.lit(rounds).alias("rounds"), F.lit(rounds).alias("edge_passes"), (F.col("edges") * rounds).alias("edges_read"), "nodes", (F.col("nodes") * 16).alias("state_bytes"))
+
+
 def gain(before: DataFrame, after: DataFrame) -> DataFrame:
     """Relative gain of F and the changes of detection and false alarms, between two one-row tables of rates."""
     b, a = before.select(*(F.col(x).alias(f"{x}_0") for x in ("tpr", "fpr", "f"))), after.select("tpr", "fpr", "f")

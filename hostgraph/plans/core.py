@@ -442,6 +442,22 @@ def mcnemar(spark, d):
     return measure.mcnemar(P.planted_predictions(spark, d), near_predictions(spark, d), P.planted_labels(spark, d))
 
 
+def paired_fold_test(spark, d):
+    """Student's t of ten folds' gains in F from neighbour means."""
+    held = measure.paired_fold_test(P.folds(P.planted_predictions(spark, d)), P.folds(near_predictions(spark, d)), P.planted_labels(spark, d))
+    return rounded(held, "mean_gain", "t")
+
+
+def smoothing_passes(spark, d):
+    """What each walk costs: passes over its edges, edges read in all, and bytes of state (a node and its value) for each node."""
+    edges, nodes = P.planted_edges(spark, d), hosts(spark, d)
+    out = None
+    for direction in ("forward", "backward", "both"):
+        part = measure.walk_report(smooth.directed(edges, direction), nodes, WALK_ROUNDS).select(F.lit(direction).alias("direction"), "*")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
 def gain(spark, d):
     one = measure.rates(P.planted_predictions(spark, d), P.planted_labels(spark, d))
     return measure.gain(one, measure.rates(near_predictions(spark, d), P.planted_labels(spark, d)))
@@ -488,7 +504,7 @@ QUERIES = {f.__name__: f for f in (
     web_host_edges, host_components, component_mix, degrees, neighbor_degrees, reciprocity, assortativity, pagerank_pages, pagerank_hosts, pagerank_features, trustrank, spam_mass, mass_classifier, truncated_pagerank,
     supporters_exact, supporters_bitmask, supporters_hll, bottleneck, bottleneck_hist, link_vector_hosts, parse_pages, parse_pages_strict, content_words, content_fractions, content_compression, popular_terms, query_terms,
     corpus_precision_recall, query_precision_recall, query_precision_hist, trigram_stats, content_vector, host_content, host_features, spam_fraction_hist, partition_components, cluster_spamicity, cluster_vote_max_cut,
-    cluster_cut, partition_multilevel, partition_quality, alpha_sweep, alpha_sweep_full, learn_threshold, convergence_trace, confusion, rates, cv_confusion, threshold_sweep, mcnemar, gain, total_cost, min_cost_decision, baseline_majority,
+    cluster_cut, partition_multilevel, partition_quality, alpha_sweep, alpha_sweep_full, learn_threshold, convergence_trace, confusion, rates, cv_confusion, threshold_sweep, mcnemar, paired_fold_test, smoothing_passes, gain, total_cost, min_cost_decision, baseline_majority,
     cluster_majority, table_component_vote, dataset_census,
 )} | {
     "host_edges": P.order_host_edges, "planted_edges": P.planted_edges, "doc_links": P.doc_links, "event_links": P.event_links,

@@ -207,6 +207,15 @@ def on_components(source: str, sql: str) -> str:
     return with_views(sql, views)
 
 
+FOLD = "CAST(floor(host_id * 40503 / 16) % 10 AS INTEGER)"
+
+
+def f_by_fold(pred: str, name: str) -> str:
+    """F of predictions flagged from 0.5 on, for each of ten folds."""
+    n = {k: f"count(*) FILTER ({cond})" for k, cond in {"hit": "is_spam AND p >= 0.5", "wrong": "is_spam <> (p >= 0.5)"}.items()}
+    return f"SELECT fold, CASE WHEN hit > 0 THEN 2 * hit / (2 * hit + wrong) ELSE 0 END AS {name} FROM (SELECT {FOLD} AS fold, {n['hit']} AS hit, {n['wrong']} AS wrong FROM ({pred}) JOIN lab USING (host_id) GROUP BY 1)"
+
+
 def all_sql() -> dict[str, str]:
     v = with_views
     bfs_hosts = "SELECT host AS host_id, min(page_id) AS page_id FROM web_pages GROUP BY host"
@@ -289,6 +298,9 @@ def all_sql() -> dict[str, str]:
         "cv_confusion": v("SELECT * REPLACE (round(a, 6) AS a, round(b, 6) AS b, round(c, 6) AS c, round(d, 6) AS d) FROM (" + rates("SELECT avg(a) AS a, avg(b) AS b, avg(c) AS c, avg(d) AS d FROM (" + matrix("SELECT *, CAST(floor(host_id * 40503 / 16) % 10 AS INTEGER) AS fold FROM pred", groups="fold") + ")") + ")"),
         "threshold_sweep": v(sweep("SELECT host_id, p FROM scores")),
         "learn_threshold": v(f"""SELECT test_fold AS fold, arg_max(threshold, (f, threshold)) AS "cut" FROM ({sweep("SELECT host_id, p, test_fold FROM scores JOIN (SELECT DISTINCT fold AS test_fold FROM scores) ON fold <> test_fold", "test_fold", 9)}) GROUP BY test_fold"""),
+        "paired_fold_test": v(f"""SELECT round(avg(y - x), 6) AS mean_gain, count(*) AS folds, round(avg(y - x) / (stddev_samp(y - x) / sqrt(count(*))), 6) AS t
+            FROM ({f_by_fold('SELECT host_id, p FROM pred', 'x')}) JOIN ({f_by_fold('SELECT host_id, round(f, 6) AS p FROM near_p', 'y')}) USING (fold)"""),
+        "smoothing_passes": v(" UNION ALL ".join(f"SELECT '{name}' AS direction, 10 AS rounds, 10 AS edge_passes, 10 * (SELECT count(*) FROM (SELECT DISTINCT src, dst FROM {source} WHERE src <> dst)) AS edges_read, (SELECT count(DISTINCT node) FROM hosts) AS nodes, 16 * (SELECT count(DISTINCT node) FROM hosts) AS state_bytes" for name, source in (("forward", "edges"), ("backward", "edges"), ("both", "sym")))),
         "mcnemar": v("""SELECT x AS only_first, y AS only_second, round(CASE WHEN x + y > 0 THEN pow(greatest(abs(x - y) - 1, 0), 2) / (x + y) ELSE 0 END, 6) AS chi_square, CASE WHEN x + y > 0 THEN pow(greatest(abs(x - y) - 1, 0), 2) / (x + y) > 3.841 ELSE false END AS significant
             FROM (SELECT count(*) FILTER ((own >= 0.5) = is_spam AND (round(f, 6) >= 0.5) <> is_spam) AS x, count(*) FILTER ((own >= 0.5) <> is_spam AND (round(f, 6) >= 0.5) = is_spam) AS y FROM near_p JOIN lab USING (host_id))"""),
         "gain": v(f"SELECT round(n.f / b.f - 1, 6) AS f_gain, round(n.tpr - b.tpr, 6) AS tpr_delta, round(n.fpr - b.fpr, 6) AS fpr_delta FROM ({rates(matrix('SELECT * FROM pred'))}) b, ({rates(matrix('SELECT host_id, round(f, 6) AS p FROM near_p'))}) n"),
@@ -316,6 +328,8 @@ def relational_sql() -> dict[str, str]:
     return {
         "filter_project": v("SELECT src, dst, CASE WHEN weight > 2 THEN 'heavy' ELSE 'light' END AS kind FROM edges WHERE weight >= 2"),
         "join_edges_state": v("SELECT dst, sum(p) AS mass FROM edges JOIN pred ON src = host_id GROUP BY dst"),
+        "join_broadcast_terms": v("SELECT rank, count(*) AS n, count(DISTINCT page_id) AS pages FROM (SELECT page_id, unnest(tokens) AS term FROM doc_tokens) JOIN corpus_terms USING (term) GROUP BY rank"),
+        "udaf_f_measure": v(f"SELECT fold, round(x, 6) AS f FROM ({f_by_fold('SELECT host_id, p FROM pred', 'x')})"),
         "join_semi": v("SELECT * FROM lab WHERE host_id IN (SELECT src FROM edges WHERE weight >= 2)"),
         "join_anti": v("SELECT * FROM lab WHERE host_id NOT IN (SELECT src FROM edges WHERE weight >= 2)"),
         "join_outer": v("SELECT source, count(*) AS hosts, count(is_spam) AS labelled FROM documents FULL JOIN doc_lab ON doc_id = host_id GROUP BY source"),
@@ -358,5 +372,7 @@ def stream_sql() -> dict[str, str]:
         "stream_dedup": f"SELECT event_id, src, dst FROM ({links})",
         "stream_static_join": f"SELECT src, count(*) FILTER (dst % 8 = 0) AS spam, count(*) AS links FROM ({links}) WHERE dst BETWEEN 0 AND 99 GROUP BY src",
         "stream_edge_upkeep": f"SELECT src, dst, count(*) AS weight FROM ({links}) WHERE dst IS NOT NULL GROUP BY ALL",
+        "stream_late_data": f"SELECT date_trunc('day', ts) AS start, count(dst) AS links, true AS late_seen FROM ({links}) GROUP BY ALL",
+        "stream_scoring": f"SELECT src, count(dst) AS links, CASE WHEN count(dst) <= 100.5 THEN 0.0::DOUBLE ELSE 1.0::DOUBLE END AS p FROM ({links}) GROUP BY src",
         "stream_stream_join": "SELECT b.event_id, count(*) AS clicks FROM events b JOIN events c ON b.user_id = c.user_id AND b.ts >= c.ts AND b.ts <= c.ts + INTERVAL 6 HOURS WHERE b.event_type = 'purchase' AND c.event_type = 'click' GROUP BY b.event_id",
     }

@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from hostgraph.functions.columns import register
 from hostgraph.operators.graph import HREF
+from hostgraph.plans import core
 from hostgraph.sources import profiles as P
 from hostgraph.sources.tables import TABLES, load
 
@@ -51,7 +53,7 @@ def join_asof(spark, d):
 
 
 def join_interval(spark, d):
-    """Purchases with the user's clicks within the hour before."""
+    """Purchases with the user's clicks within the six hours before."""
     events = load(spark, d, "events")
     clicks = events.where("event_type = 'click'").select("user_id", F.col("ts").alias("click_ts"))
     buys = events.where("event_type = 'purchase'").select("user_id", "event_id", "ts")
@@ -59,6 +61,26 @@ def join_interval(spark, d):
     return buys.join(clicks, "user_id").where(near).groupBy("event_id").agg(F.count("*").alias("clicks"))
 
 
+def join_broadcast_terms(spark, d):
+    """Words of documents among the most popular terms, a table of at most 1,000 rows that every task holds."""
+    words = P.doc_tokens(spark, d).select("page_id", F.explode("tokens").alias("term"))
+    return words.join(F.broadcast(core.popular_terms(spark, d)), "term").groupBy("rank").agg(F.count("*").alias("n"), F.count_distinct("page_id").alias("pages"))
+
+
+def udaf_f_measure(spark, d):
+    """F by fold as an aggregate of our own, a grouped pandas UDF over the rows' outcomes: counts are summed first, so a group is four rows."""
+
+    def f_of(kind: pd.Series, n: pd.Series) -> float:
+        held = n.groupby(kind).sum()
+        hit, wrong = held.get("hit", 0), held.get("false alarm", 0) + held.get("missed", 0)
+        return float(2 * hit / (2 * hit + wrong)) if hit else 0.0
+
+    flag = F.col("p") >= 0.5
+    kind = F.when(F.col("is_spam"), F.when(flag, "hit").otherwise("missed")).otherwise(F.when(flag, "false alarm").otherwise("kept"))
+    rows = P.folds(P.planted_predictions(spark, d)).join(P.planted_labels(spark, d), "host_id").groupBy("fold", kind.alias("kind")).agg(F.count("*").alias("n"))
+    return rows.groupBy("fold").agg(F.round(F.pandas_udf(f_of, "double")("kind", "n"), 6).alias("f"))
+
+
 def agg_distinct(spark, d):
     return P.planted_edges(spark, d).groupBy("src").agg(F.count_distinct("dst").alias("targets"), F.max("weight").alias("heaviest"))
 
@@ -189,6 +211,6 @@ def scans(spark, d):
 
 
 QUERIES = {f.__name__: f for f in (
-    filter_project, join_edges_state, join_semi, join_anti, join_outer, join_range, join_asof, join_interval, agg_distinct, agg_approx, agg_rollup, agg_cube, agg_grouping_sets, agg_pivot, win_rank, win_lead_links, win_running,
+    join_broadcast_terms, udaf_f_measure, filter_project, join_edges_state, join_semi, join_anti, join_outer, join_range, join_asof, join_interval, agg_distinct, agg_approx, agg_rollup, agg_cube, agg_grouping_sets, agg_pivot, win_rank, win_lead_links, win_running,
     topk_spam_hosts, set_union, set_intersect, set_except, fn_string, fn_date, fn_math, fn_array, fn_map, fn_json, sql_recursive_reach, sql_surface, udtf_links, scans,
 )}

@@ -120,12 +120,66 @@ def oof_predictions(spark, d):
 
 
 def tree_usage(spark, d):
+    """Features that a tree, a bag and a bag after one stacking pass use."""
     rows = doc_features(spark, d).where("is_spam IS NOT NULL")
     names = CONTENT + LINK
-    out = [(kind, *learn.tree_usage(model, names, set(CONTENT)).values()) for kind, model in (("tree", learn.fit_tree(rows, names, 20)), ("bag", learn.fit_bag(rows, names, 30, BAGS)))]
+    near = smooth.neighbor_mean(P.doc_links(spark, d), cut(scored(rows, names, bag_fit(30))), "both").withColumnRenamed("f", "near_1")
+    fits = (("tree", learn.fit_tree(rows, names, 20), names), ("bag", learn.fit_bag(rows, names, 30, BAGS), names), ("stacked", learn.fit_bag(rows.join(near, "host_id"), [*names, "near_1"], 30, BAGS), [*names, "near_1"]))
+    out = [(kind, *learn.tree_usage(model, own, set(CONTENT)).values()) for kind, model, own in fits]
     return spark.createDataFrame(out, "model string, features int, content int, nodes int")
 
 
+def learned_bases(spark, d, rows: DataFrame) -> dict[str, DataFrame]:
+    """Out-of-fold predictions of documents by one tree and by a bag."""
+    return {"without bagging": cut(scored(rows, CONTENT + LINK, tree_fit(20))), "with bagging": cut(scored(rows, CONTENT + LINK, bag_fit(30)))}
+
+
+def table_clustering_learned(spark, d, share: float = 1.0):
+    """Cluster votes on learned predictions of documents over the graph of shared lines, without and with bagging."""
+    rows, known, edges = doc_features(spark, d), P.doc_labels(spark, d), cut(P.doc_links(spark, d))
+    nodes = rows.select(F.col("host_id").alias("node"))
+    held = cut(partition.partition_multilevel(edges, nodes, max(2, round(share * rows.count() / 11.4)), rounds=5, refine=1))
+    parts = []
+    for arm, base in learned_bases(spark, d, rows).items():
+        parts += [line(base, known, f"{arm}: base"), line(partition.cluster_vote(base, held, 0.1, 0.6), known, f"{arm}: cluster votes")]
+    return union(parts)
+
+
+def table_propagation_learned(spark, d, alpha: float = 0.3, rounds: int = 10):
+    """Walks from learned predictions of documents in three directions, without and with bagging."""
+    rows, known, edges = doc_features(spark, d), P.doc_labels(spark, d), cut(P.doc_links(spark, d))
+    nodes, parts = rows.select(F.col("host_id").alias("node")), []
+    for arm, base in learned_bases(spark, d, rows).items():
+        parts.append(line(base, known, f"{arm}: base"))
+        for direction in ("forward", "backward", "both"):
+            value = cut(smooth.propagate(edges, base, nodes, alpha, rounds, direction))
+            scores = P.folds(core.scaled(value, nodes, "value").select(F.col("node").alias("host_id"), F.round("value", 3).alias("p")))
+            parts.append(line(smooth.apply_threshold(scores, smooth.learn_threshold(scores, known)), known, f"{arm}: {direction}"))
+    return union(parts)
+
+
+def table_stacking_learned(spark, d, passes: int = 2):
+    """Stacking passes that start from a learned bag of documents, over both kinds of neighbours."""
+    rows, known = doc_features(spark, d), P.doc_labels(spark, d)
+    base = learned_bases(spark, d, rows)["with bagging"]
+    out = learn.stack(rows, CONTENT + LINK, cut(P.doc_links(spark, d)), known, bag_fit(30), passes, "both", base, FOLDS)
+    return union([line(pred, known, f"pass {k}") for k, pred in enumerate(out)])
+
+
+def table_exact_bagging(spark, d, costs=(30,)):
+    """Bags whose sets have exactly the original size."""
+    rows, known = doc_features(spark, d), P.doc_labels(spark, d)
+
+    def fit(r):
+        def inner(part, names):
+            model = learn.fit_exact_bag(part, names, r, BAGS, DEPTH)
+            return lambda test: learn.bag_vote(model, test, names)
+
+        return inner
+
+    return union([line(scored(rows, CONTENT + LINK, fit(r)), known, f"R={r}") for r in costs])
+
+
 def information_gain(spark, d):
     rows = host_rows(spark, d)
     near = smooth.neighbor_mean(P.planted_edges(spark, d), P.planted_predictions(spark, d), "both")
@@ -226,5 +280,5 @@ def tree_expr(spark, d):
 
 QUERIES = {f.__name__: f for f in (
     table_cost_tree, table_bagging, table_feature_groups, baseline_plain_tree, baseline_cost_tree, baseline_bag, baseline_other_learners, oof_predictions, tree_usage, information_gain, table_clustering, table_cluster_variants,
-    table_propagation, table_stacking, table_stacking_passes, stacked_significance, combined_smoothing, negative_control, tree_expr,
+    table_propagation, table_stacking, table_stacking_passes, stacked_significance, combined_smoothing, negative_control, tree_expr, table_clustering_learned, table_propagation_learned, table_stacking_learned, table_exact_bagging,
 )}

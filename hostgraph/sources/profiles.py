@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from hostgraph.operators import graph
-from hostgraph.sources.tables import cut, load
+from hostgraph.sources.tables import cut, load, spread
 
 WORD = r"[\p{L}\p{N}]+"
 #: The planted rule's multipliers and cuts, in thousandths and hundredths.
@@ -105,7 +105,7 @@ def query_log(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def doc_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return load(spark, sf_dir, "documents").select(F.col("doc_id").alias("page_id"), tokens(F.col("text")).alias("tokens"))
+    return spread(load(spark, sf_dir, "documents")).select(F.col("doc_id").alias("page_id"), tokens(F.col("text")).alias("tokens"))
 
 
 def vector_blocks(vectors: DataFrame) -> DataFrame:

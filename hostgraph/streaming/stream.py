@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from hostgraph.sources.tables import shared_folder
+
 SCHEMA = "event_id BIGINT, ts TIMESTAMP, user_id BIGINT, event_type STRING, value DOUBLE, props STRING"
 
 
@@ -23,7 +24,7 @@ def links(events: DataFrame) -> DataFrame:
 
 
 def folder(spark: SparkSession) -> str:
-    return f"{(spark.conf.get('spark.checkpoint.dir', None) or tempfile.mkdtemp(prefix='hostgraph-')).rstrip('/')}/stream-{uuid.uuid4().hex}"
+    return f"{shared_folder(spark).rstrip('/')}/stream-{uuid.uuid4().hex}"
 
 
 def drained(stream: DataFrame, mode: str = "complete") -> DataFrame:
@@ -81,7 +82,7 @@ def stream_edge_upkeep(spark, d):
 
 
 def stream_stream_join(spark, d):
-    """Purchases within an hour after a click of the same user, both sides streams."""
+    """Purchases within six hours after a click of the same user, both sides streams."""
     own = source(spark, d)
     clicks = own.where("event_type = 'click'").select(F.col("user_id").alias("u"), F.col("ts").alias("click_ts")).withWatermark("click_ts", "2 hours")
     buys = own.where("event_type = 'purchase'").select("event_id", "user_id", "ts").withWatermark("ts", "2 hours")
@@ -89,4 +90,53 @@ def stream_stream_join(spark, d):
     return drained(buys.join(clicks, near).select("event_id", "click_ts"), "append").groupBy("event_id").agg(F.count("*").alias("clicks"))
 
 
-QUERIES = {f.__name__: f for f in (stream_tumbling, stream_sliding, stream_session, stream_dedup, stream_static_join, stream_edge_upkeep, stream_stream_join)}
+def replayed(parts: list[DataFrame]) -> DataFrame:
+    """A stream whose batches are the given tables, in that order: each is a file, and a batch takes one."""
+    spark, base = parts[0].sparkSession, folder(parts[0].sparkSession)
+    for k, part in enumerate(parts):
+        part.coalesce(1).write.parquet(f"{base}/{k}")
+    return spark.readStream.schema(parts[0].schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", True).parquet(base)
+
+
+def stream_late_data(spark, d):
+    """Links by day of a stream that sends every seventh event of its first half again at the end: behind the watermark, so they are dropped and counted."""
+    events = links(spark.read.schema(SCHEMA).parquet(f"{d}/events.parquet"))
+    middle = events.agg(F.expr("percentile_approx(unix_micros(ts), 0.5)").alias("t")).first()["t"] or 0
+    first, early = events.where(F.unix_micros("ts") <= middle), F.unix_micros("ts") <= middle - 2 * 86_400_000_000
+    late = events.where(early & (F.col("event_id") % 7 == 0))
+    stream = replayed([first, events.where(F.unix_micros("ts") > middle), late])
+    base, dropped = folder(spark), []
+
+    def keep(batch: DataFrame, number: int) -> None:
+        batch.withColumn("batch", F.lit(number)).write.parquet(f"{base}/out/{number}")
+
+    days = stream.withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day").alias("w")).agg(F.count("dst").alias("links")).select(F.col("w.start").alias("start"), "links")
+    query = days.writeStream.outputMode("update").option("checkpointLocation", f"{base}/state").foreachBatch(keep).trigger(availableNow=True).start()
+    query.awaitTermination()
+    for progress in query.recentProgress:
+        dropped += [int(x["numRowsDroppedByWatermark"]) for x in progress["stateOperators"]]
+    out = spark.read.schema("start timestamp, links long, batch int").option("recursiveFileLookup", True).parquet(f"{base}/out")
+    held = out.groupBy("start").agg(F.max_by("links", "batch").alias("links"))
+    # a day's late rows reach the state operator as one row a task, so they are told from 0 alone
+    return held.withColumn("late_seen", F.lit(sum(dropped) > 0))
+
+
+def stream_scoring(spark, d):
+    """Incremental scoring: each batch updates link counts of the users that it touches and scores them by a tree compiled to SQL; the last score of a user stands."""
+    from hostgraph.operators import learn
+
+    known = spark.range(1, 201).select(F.col("id").alias("host_id"), F.col("id").cast("double").alias("links"), (F.col("id") % 10).cast("double").alias("other"), (F.col("id") > 100).alias("is_spam"))
+    tree = learn.tree_exprs(learn.fit_tree(known, ["links", "other"], 1, 1), ["links", "other"])[0]
+    events = links(spark.read.schema(SCHEMA).parquet(f"{d}/events.parquet"))
+    stream, base = replayed([events.where(F.col("event_id") % 3 == k) for k in range(3)]), folder(spark)
+
+    def score(batch: DataFrame, number: int) -> None:
+        batch.select("src", "links", F.expr(tree.replace("`other`", "0D")).alias("p"), F.lit(number).alias("batch")).write.mode("overwrite").parquet(f"{base}/out/{number}")
+
+    counts = stream.groupBy("src").agg(F.count("dst").alias("links"))
+    counts.writeStream.outputMode("update").option("checkpointLocation", f"{base}/state").foreachBatch(score).trigger(availableNow=True).start().awaitTermination()
+    out = spark.read.schema("src long, links long, p double, batch int").option("recursiveFileLookup", True).parquet(f"{base}/out")
+    return out.groupBy("src").agg(F.max_by(F.struct("links", "p"), "batch").alias("s")).select("src", "s.links", "s.p")
+
+
+QUERIES = {f.__name__: f for f in (stream_tumbling, stream_sliding, stream_session, stream_dedup, stream_static_join, stream_edge_upkeep, stream_stream_join, stream_late_data, stream_scoring)}
