@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import uuid
 from collections.abc import Iterator
 
@@ -32,6 +33,16 @@ def stored(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def free(*tables: DataFrame) -> None:
+    """Deletes tables that ``stored`` has written and whose every reader has been stored since."""
+    for df in tables:
+        for path in {re.sub(r"(/hostgraph-[0-9a-f]{32})/.*", r"\1", x) for x in df.inputFiles()}:
+            if re.search(r"/hostgraph-[0-9a-f]{32}$", path):
+                jvm, context = df.sparkSession.sparkContext._jvm, df.sparkSession.sparkContext
+                folder = jvm.org.apache.hadoop.fs.Path(path)
+                folder.getFileSystem(context._jsc.hadoopConfiguration()).delete(folder, True)
+
+
 def crc_bucket(doc_id: str, modulus: int):
     """crc32 of the id as text, modulo: what splits held-out rows from training rows. A null id counts as the text ''."""
     return F.pmod(F.crc32(F.coalesce(F.col(doc_id).cast("string"), F.lit("")).cast("binary")), F.lit(modulus))

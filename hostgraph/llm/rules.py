@@ -280,26 +280,32 @@ def length_class(size: np.ndarray) -> np.ndarray:
     return np.clip(np.floor(np.log2(size + 1.0)), 5, 24).astype(np.int32)
 
 
-def scored(body: DataFrame, models: dict[str, KneserNey], carried: list[str], rules: tuple[int, int] | None) -> DataFrame:
-    """Surprise and symbols of rows (carried..., lang, body), null for a language without a model; with ``rules`` also counts, base_failed and length class."""
-    spec = body.sparkSession.sparkContext.broadcast(models)
+def scored(body: DataFrame, models: dict[str, KneserNey], carried: list[str], rules: tuple[int, int] | None, bands: Bands | None = None) -> DataFrame:
+    """Surprise and symbols of rows (carried..., lang, body), null for a language without a model; with ``rules`` also counts, base_failed and length class; with ``bands`` only rows that pass, as they came."""
+    spec = body.sparkSession.sparkContext.broadcast((models, bands))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = spec.value
+        held, limits = spec.value
         for batch in batches:
             for name, rows, data, offsets in by_language(batch):
                 own = batch.take(pa.array(rows))
                 model = held.get(name)
                 surprise, symbols = model.surprise(data, offsets) if model else (np.zeros(len(rows)), np.zeros(len(rows), np.int64))
                 arrays = [*(own.column(x) for x in carried), pa.array(surprise, mask=symbols == 0), pa.array(symbols, pa.int64())]
+                counts = base_counts(data, offsets) if rules else None
+                if limits is not None:
+                    edges = np.array([limits(name, int(c)) for c in length_class(np.diff(offsets))]).reshape(-1, 2)
+                    value = surprise / np.maximum(symbols, 1)
+                    within = (symbols == 0) | ((value >= edges[:, 0]) & (value <= edges[:, 1]))
+                    yield own.filter(pa.array(~failed(counts, *rules) & within)).select(carried)
+                    continue
                 if rules:
-                    counts = base_counts(data, offsets)
                     arrays += [*(pa.array(counts[:, k], pa.int64()) for k in range(len(COUNTS))), pa.array(failed(counts, *rules)), own.column("lang"), pa.array(length_class(np.diff(offsets)))]
                 yield pa.RecordBatch.from_arrays(arrays, names=[*carried, "surprise", "symbols", *([*COUNTS, "base_failed", "lang", "length_class"] if rules else [])])
 
     kinds = [f"`{x}` {body.schema[x].dataType.simpleString()}" for x in carried]
     more = [*(f"{c} long" for c in COUNTS), "base_failed boolean", "lang string", "length_class int"] if rules else []
-    return body.mapInArrow(run, ", ".join([*kinds, "surprise double, symbols long", *more]))
+    return body.mapInArrow(run, ", ".join(kinds if bands is not None else [*kinds, "surprise double, symbols long", *more]))
 
 
 class Bands:
@@ -393,5 +399,11 @@ class QualityRules:
         return self.verdicts(self.measured(docs, [id_column])).select(F.col(f"kept_{id_column}").alias(id_column), *COUNTS, "base_failed", "kept", "log_perplexity", "lower", "upper")
 
     def filter(self, docs: DataFrame) -> DataFrame:
-        """The documents that pass, with all their columns. Each is scored once; the measured rows hold the texts until the bands are known."""
-        return self.verdicts(self.measured(docs, docs.columns)).where("kept").select(*(F.col(f"kept_{x}").alias(x) for x in docs.columns))
+        """The documents that pass, with all their columns. With a model of one pass each text is scored twice, before and after the bands are known, and none is stored."""
+        carried = [f"kept_{x}" for x in docs.columns]
+        if len(self.models) > 1:
+            kept = self.verdicts(self.measured(docs, docs.columns)).where("kept")
+        else:
+            bands = bands_of(self.measured(docs, []), self.below, self.above, self.least_documents)
+            kept = scored(prepared(docs, docs.columns, self.text_column, self.language_column), self.models[0] if self.models else {}, carried, self.rules, bands)
+        return kept.select(*(F.col(x).alias(name) for x, name in zip(carried, docs.columns, strict=True)))

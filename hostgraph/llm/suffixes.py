@@ -22,7 +22,7 @@ import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hostgraph.llm.common import BYTE_VALUE, STEP_BYTES, Rolling, mix, split_mix, steps, stored, text_bytes
+from hostgraph.llm.common import BYTE_VALUE, STEP_BYTES, Rolling, free, mix, split_mix, steps, stored, text_bytes
 
 #: Positions of a run in the second round, and the q-gram's share of the width.
 RUN, Q_SHARE = 16, 0.32
@@ -255,7 +255,7 @@ def third_round(cells: DataFrame, runs: DataFrame, width: int) -> DataFrame:
 
 
 def judged(rows: DataFrame, bucket: list[str], weight) -> tuple[DataFrame, DataFrame]:
-    """Rows of buckets with two members or more: those that repeat, and those whose bucket must be split further.
+    """Of stored rows, which are deleted, those of buckets with two members or more: those that repeat, and those whose bucket must be split further.
 
     Buckets are summed by task before they are shuffled, so one that a third of all rows are in is one row a task; a bucket
     whose spans are all alike is settled by that sum. Of equal spans in other buckets one member goes on, with weight 2. The
@@ -265,9 +265,11 @@ def judged(rows: DataFrame, bucket: list[str], weight) -> tuple[DataFrame, DataF
     whole = stored(whole.select(*bucket, (F.col("low") == F.col("high")).alias("alike")))
     narrow = {x: F.when(~F.col("alike"), F.col(x)) for x in [*bucket, "span"]}
     shared = stored(rows.join(whole, bucket).withColumns(narrow))
+    free(rows, whole)
     mixed = shared.where("not alike").drop("alike").withColumns({"member": F.xxhash64("a", "b", "first"), "own": weight})
     spans = stored(mixed.groupBy(*bucket, "span").agg(F.sum("own").alias("alike"), F.min("member").alias("stands")))
     told = stored(mixed.join(spans, [*bucket, "span"]).withColumns({"repeats": F.col("alike") > 1, "stands": F.col("stands") == F.col("member")}).drop("member", "own", "alike"))
+    free(spans)
     open_rows = told.where("stands or not repeats").withColumn("weight", F.when(F.col("repeats"), 2).otherwise(1))
     return shared.where("alike").drop("alike").unionByName(told.where("repeats").drop("repeats", "stands")), open_rows
 
@@ -281,6 +283,7 @@ def refined(runs: DataFrame, texts: DataFrame, width: int) -> DataFrame:
     held = stored(contexts(open_runs, texts, width))
     more, open_cells = judged(stored(second_round(held, width)), ["h", "g"], F.col("weight"))
     places = stored(third_round(open_cells, held, width))
+    free(held)
     last = places.where("weight = 1").join(places.groupBy("h", "g").agg(F.sum("weight").alias("n")).where("n > 1"), ["h", "g"])
     return found.select(*PLACES).unionByName(more.where("weight = 1").select(*PLACES)).unionByName(last.select("a", "b", "first", F.lit(1).alias("count")))
 
