@@ -5,11 +5,11 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hostgraph.llm.common import stored
+from hostgraph.llm.common import free, stored
 
 
 def components(links: DataFrame) -> DataFrame:
-    """``node, root`` for the ends of ``links`` (a, b): the least node that is reachable, by alternating large and small stars.
+    """``node, root``, stored, for the ends of ``links`` (a, b): the least node that is reachable, by alternating large and small stars.
 
     Each round hangs a node's larger neighbours, then its smaller ones, on the least; the forest is flat after a number of
     rounds that grows with the logarithm of the longest path. Group-bys are pre-aggregated; nothing but one count is collected.
@@ -27,5 +27,8 @@ def components(links: DataFrame) -> DataFrame:
         forked = small.groupBy("a").agg(F.count("*").alias("n")).where("n > 1").select("a")
         deep = small.select("a").join(roots.select(F.col("b").alias("a")), "a", "left_semi")
         if not forked.unionByName(deep).limit(1).count():
-            return small.select(F.col("a").alias("node"), F.col("b").alias("root")).unionByName(roots.select(F.col("b").alias("node"), F.col("b").alias("root")))
+            out = stored(small.select(F.col("a").alias("node"), F.col("b").alias("root")).unionByName(roots.select(F.col("b").alias("node"), F.col("b").alias("root"))))
+            free(edges, small)
+            return out
+        free(edges)
         edges = small

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from hostgraph.llm.common import BYTE_VALUE, IS_SPACE, LOWER, Rolling, mix, steps, stored, text_bytes, word_spans
+from hostgraph.llm.common import BYTE_VALUE, IS_SPACE, LOWER, Rolling, free, mix, steps, stored, text_bytes, word_spans
 from hostgraph.llm.components import components
 
 LOW = np.uint64(0x9E3779B97F4A7C15)
@@ -257,12 +257,18 @@ def texts_of(docs: DataFrame, nodes: DataFrame, text_column: str, width: int) ->
 
 
 def verified(pairs: DataFrame, texts: DataFrame, width: int, percent: int) -> DataFrame:
-    """``a, b, linked`` for pairs (a, b): a's members come sorted behind it, each compared with it on whole sets; an a with many members is in several tasks."""
-    many = pairs.groupBy("a").agg(F.ceil(F.count("*") / F.lit(SPREAD)).alias("tasks"))
+    """``a, b, linked`` for stored pairs (a, b), which are deleted: a's members come sorted behind it, each compared with it on whole sets; an a with many members is in several tasks.
+
+    Sums by key and the members' names are stored, so Spark knows their sizes: small ones are broadcast, and only texts in
+    a pair are shuffled; joins with larger ones can be split where a key is common.
+    """
+    many = stored(pairs.groupBy("a").agg(F.ceil(F.count("*") / F.lit(SPREAD)).alias("tasks")))
     dealt = pairs.join(many, "a").withColumn("salt", F.pmod(F.xxhash64("b", F.lit(5)), F.col("tasks")))
     member = dealt.select("a", "salt", F.col("b").alias("node"))
     pivot = dealt.select("a", "salt", F.col("a").alias("node")).distinct()
-    rows = pivot.withColumn("member", F.lit(False)).unionByName(member.withColumn("member", F.lit(True))).join(texts, "node")
+    places = stored(pivot.withColumn("member", F.lit(False)).unionByName(member.withColumn("member", F.lit(True))))
+    nodes = stored(places.select("node").distinct())
+    rows = places.join(texts.join(nodes, "node", "left_semi"), "node")
     rows = rows.repartition("a", "salt").sortWithinPartitions("a", "salt", "member")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -285,7 +291,9 @@ def verified(pairs: DataFrame, texts: DataFrame, width: int, percent: int) -> Da
             a, b, linked = zip(*out, strict=True) if out else ((),) * 3
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(linked, pa.bool_())], names=["a", "b", "linked"])
 
-    return rows.select("a", "node", "member", "z", "size").mapInArrow(run, "a long, b long, linked boolean")
+    out = stored(rows.select("a", "node", "member", "z", "size").mapInArrow(run, "a long, b long, linked boolean"))
+    free(pairs, many, places, nodes)
+    return out
 
 
 def common(a: np.ndarray, b: np.ndarray) -> int:
@@ -306,10 +314,12 @@ def labelled(rows: DataFrame, roots: DataFrame | None) -> DataFrame:
 
 
 def unresolved(rows: DataFrame, roots: DataFrame | None) -> DataFrame:
-    """Rows of keys whose nodes are in two components or more."""
+    """Rows of keys whose nodes are in two components or more, stored. The keys are stored before, so their join is a broadcast or one that can be split."""
     own = labelled(rows.drop("root"), roots)
-    mixed = own.groupBy("key").agg(F.min("root").alias("p"), F.max("root").alias("q"), F.max("lower").alias("low")).where("p <> q and low").select("key")
-    return own.join(mixed, "key")
+    mixed = stored(own.groupBy("key").agg(F.min("root").alias("p"), F.max("root").alias("q"), F.max("lower").alias("low")).where("p <> q and low").select("key"))
+    out = stored(own.join(mixed, "key"))
+    free(mixed)
+    return out
 
 
 def possible(percent: int):
@@ -318,12 +328,14 @@ def possible(percent: int):
 
 
 def pivot_pairs(rows: DataFrame, percent: int, turn: int) -> DataFrame:
-    """For each node of a mixed key, of the keys' pivots outside its component the one that most of its keys have."""
+    """For each node of a mixed key, of the keys' pivots outside its component the one that most of its keys have; stored pairs (a, b)."""
     order = F.struct(F.xxhash64("node", F.lit(turn)).alias("h"), "node", F.col("n").alias("m"), F.col("root").alias("other"))
-    pivots = rows.where("lower").groupBy("key").agg(F.min(order).alias("p"))
+    pivots = stored(rows.where("lower").groupBy("key").agg(F.min(order).alias("p")))
     pairs = rows.join(pivots, "key").select("node", "n", "root", F.col("p.node").alias("a"), F.col("p.m").alias("m"), F.col("p.other").alias("other")).where("root <> other").where(possible(percent))
     count = pairs.groupBy("node", "a").agg(F.count("*").alias("keys"))
-    return count.groupBy("node").agg(F.max(F.struct("keys", "a")).alias("best")).select(F.col("best.a").alias("a"), F.col("node").alias("b"))
+    out = stored(count.groupBy("node").agg(F.max(F.struct("keys", "a")).alias("best")).select(F.col("best.a").alias("a"), F.col("node").alias("b")))
+    free(pivots)
+    return out
 
 
 def sketched(texts: DataFrame, nodes: DataFrame, width: int, percent: int) -> DataFrame:
@@ -343,13 +355,13 @@ def sketched(texts: DataFrame, nodes: DataFrame, width: int, percent: int) -> Da
 
 
 def close_pairs(rows: DataFrame, sketches: DataFrame, percent: int, forest: bool) -> DataFrame:
-    """``key, a, b``: nodes of different components that share a key and whose sizes and Hamming distance allow a link.
+    """``key, a, b``, stored: nodes of different components that share a key and whose sizes and Hamming distance allow a link.
 
     All of them, or with ``forest`` of each key (or pair of its blocks) only as many as could connect its components, the
     closest first, which are fewer than its nodes. Distances are taken inside the task that holds a key's sketches, so only pairs that may be linked become rows. A key of
     many nodes is dealt into blocks, each pair of which is a task's work of its own.
     """
-    many = rows.groupBy("key").agg(F.ceil(F.greatest(F.count("*") / F.lit(SPREAD), F.sum("n") / F.lit(WEIGHT))).cast("int").alias("blocks"))
+    many = stored(rows.groupBy("key").agg(F.ceil(F.greatest(F.count("*") / F.lit(SPREAD), F.sum("n") / F.lit(WEIGHT))).cast("int").alias("blocks")))
     dealt = rows.join(many, "key").withColumn("block", F.pmod(F.xxhash64("node", F.lit(9)), F.col("blocks")).cast("int"))
     dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).withColumns({"u": F.least("block", "other"), "v": F.greatest("block", "other")})
     held = dealt.join(sketches, "node").select("key", "u", "v", "block", "node", "root", "n", "lower", F.when(F.col("lower"), F.col("low")).otherwise(F.col("up")).alias("sketch"))
@@ -371,7 +383,9 @@ def close_pairs(rows: DataFrame, sketches: DataFrame, percent: int, forest: bool
         if waiting is not None:
             yield packed(waiting.column("key").to_numpy()[:1], [found(waiting, plan, forest)])
 
-    return held.repartition("key", "u", "v").sortWithinPartitions("key", "u", "v").mapInArrow(run, "key long, a long, b long")
+    out = stored(held.repartition("key", "u", "v").sortWithinPartitions("key", "u", "v").mapInArrow(run, "key long, a long, b long"))
+    free(many)
+    return out
 
 
 def packed(keys: np.ndarray, parts: list[np.ndarray]) -> pa.RecordBatch:
@@ -437,14 +451,16 @@ def top(parent: np.ndarray, member: int) -> int:
 
 
 def link_nodes(docs: DataFrame, text_column: str, width: int, percent: int) -> DataFrame:
-    """``node, root`` of all nodes with a link."""
+    """``node, root`` of all nodes with a link. Tables are deleted as soon as what reads them is stored."""
     rows = keyed(docs, text_column, width, percent)
     rows = stored(shared_keys(rows.repartition("key")))
     texts = stored(texts_of(docs, rows.select("node").distinct(), text_column, width))
-    links, tested, roots, sketches = None, None, None, None
+    roots, sketches, held, tests = None, None, [rows], []
     last = PIVOT_ROUNDS + FOREST_ROUNDS
     for turn in range(last + 1):
-        rows = stored(unresolved(rows, roots))
+        rows = unresolved(rows, roots)
+        free(*held)
+        held = [rows]
         if not rows.limit(1).count():
             break
         if turn < PIVOT_ROUNDS:
@@ -452,18 +468,22 @@ def link_nodes(docs: DataFrame, text_column: str, width: int, percent: int) -> D
         else:
             if sketches is None:
                 sketches = stored(sketched(texts, rows.select("node").distinct(), width, percent))
-            pairs = stored(close_pairs(rows, sketches, percent, forest=turn < last))
+            pairs = close_pairs(rows, sketches, percent, forest=turn < last)
             rows = rows.join(pairs.select("key").distinct(), "key", "left_semi")  # components only grow: other keys never get a pair
+        held.append(pairs)
         pairs = pairs.select(F.least("a", "b").alias("x"), F.greatest("a", "b").alias("y"), "a", "b")
-        if tested is not None:
-            pairs = pairs.join(tested, ["x", "y"], "left_anti")
-        found = stored(verified(stored(pairs.dropDuplicates(["x", "y"]).select("a", "b")), texts, width, percent))
-        more = found.select(F.least("a", "b").alias("x"), F.greatest("a", "b").alias("y"))
-        tested = more if tested is None else tested.unionByName(more)
-        new = found.where("linked").select("a", "b")
-        links = new if links is None else links.unionByName(new)
-        roots = stored(components(links))
-    return roots if roots is not None else rows.select("node", F.col("node").alias("root")).limit(0)
+        if tests:
+            pairs = pairs.join(united(tests).select(F.least("a", "b").alias("x"), F.greatest("a", "b").alias("y")), ["x", "y"], "left_anti")
+        tests.append(verified(stored(pairs.dropDuplicates(["x", "y"]).select("a", "b")), texts, width, percent))
+        older, roots = roots, components(united(tests).where("linked").select("a", "b"))
+        free(*([older] if older else []))
+    out = roots if roots is not None else rows.select("node", F.col("node").alias("root")).limit(0)
+    free(texts, *tests, *([sketches] if sketches else []), *(held if roots is not None else []))
+    return out
+
+
+def united(tables: list[DataFrame]) -> DataFrame:
+    return functools.reduce(DataFrame.unionByName, tables)
 
 
 def link_documents(docs: DataFrame, *, id_column: str = "doc_id", text_column: str = "text", width: int = 4, percent: int = 85) -> DataFrame:
