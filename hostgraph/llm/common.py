@@ -15,6 +15,8 @@ from hostgraph.sources.tables import shared_folder, spread
 
 #: Bytes of text that one vectorised step works on; a longer text is a step of its own.
 STEP_BYTES = 1 << 20
+#: Rows of ids that may be broadcast.
+BROADCAST_ROWS = 2_000_000
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -33,6 +35,11 @@ def stored(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def bounded(ids: DataFrame) -> DataFrame:
+    """A stored table of a few ids a row, marked for a broadcast if its counted rows are at most ``BROADCAST_ROWS``; a larger one is joined by a shuffle, with the same rows as result."""
+    return F.broadcast(ids) if ids.count() <= BROADCAST_ROWS else ids
+
+
 def free(*tables: DataFrame) -> None:
     """Deletes tables that ``stored`` has written and whose every reader has been stored since."""
     for df in tables:

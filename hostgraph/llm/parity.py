@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from hostgraph.llm.common import BYTE_VALUE, IS_SPACE, LOWER, Rolling, free, mix, steps, stored, text_bytes, word_spans
+from hostgraph.llm.common import BYTE_VALUE, IS_SPACE, LOWER, Rolling, bounded, free, mix, steps, stored, text_bytes, word_spans
 from hostgraph.llm.components import components
 
 LOW = np.uint64(0x9E3779B97F4A7C15)
@@ -268,7 +268,7 @@ def verified(pairs: DataFrame, texts: DataFrame, width: int, percent: int) -> Da
     pivot = dealt.select("a", "salt", F.col("a").alias("node")).distinct()
     places = stored(pivot.withColumn("member", F.lit(False)).unionByName(member.withColumn("member", F.lit(True))))
     nodes = stored(places.select("node").distinct())
-    rows = places.join(texts.join(nodes, "node", "left_semi"), "node")
+    rows = places.join(texts.join(bounded(nodes), "node", "left_semi"), "node")
     rows = rows.repartition("a", "salt").sortWithinPartitions("a", "salt", "member")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -514,7 +514,8 @@ def one_of_each(docs: DataFrame, *, id_column: str = "doc_id", text_column: str
     keys = links.groupBy("doc_id", "component_id").agg(F.count("*").alias("n")).where(~chosen | (F.col("n") > 1))
     keys = stored(keys.select(F.col("doc_id.id").alias("id"), F.col("doc_id.hash").alias("hash"), chosen.alias("chosen")))
     same = lambda key: docs[id_column].eqNullSafe(key["id"]) & (F.xxhash64(F.coalesce(docs[text_column], F.lit(""))) == key["hash"])
-    out = docs.join(keys, same(keys), "left_anti")
+    gone = bounded(keys)  # as long as it is small, texts are not shuffled
+    out = docs.join(gone, same(gone), "left_anti")
     repeated = keys.where("chosen")
     if repeated.limit(1).count():
         order = Window.partitionBy(F.col(id_column), number).orderBy(F.xxhash64(*docs.columns))

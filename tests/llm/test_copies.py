@@ -2,7 +2,7 @@
 
 import random
 
-from hostgraph.llm import parity, rules
+from hostgraph.llm import common, parity, rules
 
 
 def test_bands_ignore_copies(spark):
@@ -43,3 +43,19 @@ def test_one_row_of_each_component_stays(spark):
     assert (2, b) in shingled and (1, a) in shingled and (4, e + " end") in shingled
     assert sum(not (t or "").split() for _, t, _ in found) == 3
     assert parity.one_of_each(docs.limit(0), width=5, percent=80).count() == 0
+
+
+def test_small_id_tables_are_broadcast_and_larger_ones_give_the_same_rows(spark, monkeypatch):
+    docs = spark.createDataFrame([(1, "a"), (2, "b"), (None, "c"), (2, "b")], "id long, text string")
+    ids = common.stored(spark.createDataFrame([(2,), (7,)], "id long"))
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        found = []
+        for limit, kind in ((2, "BroadcastHashJoin"), (1, "SortMergeJoin")):
+            monkeypatch.setattr(common, "BROADCAST_ROWS", limit)
+            out = docs.join(common.bounded(ids), "id", "left_anti")
+            assert kind in out._jdf.queryExecution().sparkPlan().toString()
+            found.append(sorted(r.text for r in out.collect()))
+        assert found == [["a", "c"]] * 2
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
