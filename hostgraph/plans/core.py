@@ -2,14 +2,14 @@
 
 from __future__ import annotations
 
-from functools import partial
+from functools import partial, reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from hostgraph.operators import content, graph, labels, linkfeat, measure, partition, rank, sample, smooth, supporters, topology
 from hostgraph.sources import profiles as P
-from hostgraph.sources.tables import load
+from hostgraph.sources.tables import cut, load
 
 TRUSTED_SUFFIXES = [".org", ".net"]
 #: Fixed values of the experiments: rounds, damping, restart and thresholds.
@@ -221,6 +221,17 @@ def bottleneck_hist(spark, d):
     return measure.class_histogram(held, "bottleneck", 1, 11, 20)
 
 
+def bottleneck_by_distance(spark, d):
+    """Histograms of the bottleneck number over distances up to 2, 3 and 4, by class, with neighbourhoods within a distance and at it."""
+    known, parts = P.planted_labels(spark, d).withColumnRenamed("host_id", "node"), []
+    for mode in ("within", "exact"):
+        held = cut(supporters.supporters_exact(P.planted_edges(spark, d), 4, mode).join(known, "node"))
+        for k in (2, 3, 4):
+            necks = rounded(supporters.bottleneck(held, k), "bottleneck").join(held.select("node", "is_spam"), "node")
+            parts.append(measure.class_histogram(necks, "bottleneck", 0, 11, 22).select(F.lit(mode).alias("mode"), F.lit(k).alias("d"), "is_spam", "bin", "n", "share"))
+    return reduce(DataFrame.unionByName, parts)
+
+
 def host_link_vector(spark, d, rounds=10):
     edges, nodes = P.planted_edges(spark, d), hosts(spark, d)
     held = rank.pagerank(edges, nodes, rounds=rounds)
@@ -502,7 +513,7 @@ def dataset_census(spark, d):
 QUERIES = {f.__name__: f for f in (
     label_agreement, label_whitelist, label_census, trust_seeds, bfs_summary, bfs_summary_full, anchor_pages, usable_hosts, page_links_owned, page_links_raw, host_edges_undirected, host_edges_transposed, host_edges_pruned, domain_edges,
     web_host_edges, host_components, component_mix, degrees, neighbor_degrees, reciprocity, assortativity, pagerank_pages, pagerank_hosts, pagerank_features, trustrank, spam_mass, mass_classifier, truncated_pagerank,
-    supporters_exact, supporters_bitmask, supporters_hll, bottleneck, bottleneck_hist, link_vector_hosts, parse_pages, parse_pages_strict, content_words, content_fractions, content_compression, popular_terms, query_terms,
+    supporters_exact, supporters_bitmask, supporters_hll, bottleneck, bottleneck_hist, bottleneck_by_distance, link_vector_hosts, parse_pages, parse_pages_strict, content_words, content_fractions, content_compression, popular_terms, query_terms,
     corpus_precision_recall, query_precision_recall, query_precision_hist, trigram_stats, content_vector, host_content, host_features, spam_fraction_hist, partition_components, cluster_spamicity, cluster_vote_max_cut,
     cluster_cut, partition_multilevel, partition_quality, alpha_sweep, alpha_sweep_full, learn_threshold, convergence_trace, confusion, rates, cv_confusion, threshold_sweep, mcnemar, paired_fold_test, smoothing_passes, gain, total_cost, min_cost_decision, baseline_majority,
     cluster_majority, table_component_vote, dataset_census,

@@ -153,6 +153,33 @@ def reach(mode: str) -> dict[str, str]:
     }
 
 
+def bottleneck_by_distance() -> str:
+    views = {name: text for name, text in reach("within").items() if name in ("e", "d1", "d2", "d3")} | {"d4": "SELECT DISTINCT d3.node, e.src AS via, 4 AS dist FROM d3 JOIN e ON d3.via = e.dst WHERE d3.node <> e.src"}
+    views["far"] = "SELECT node, via, min(dist) AS dist FROM (SELECT * FROM d1 UNION ALL SELECT * FROM d2 UNION ALL SELECT * FROM d3 UNION ALL SELECT * FROM d4) GROUP BY ALL"
+    parts = []
+    for mode, near in (("within", "<="), ("exact", "=")):
+        sizes = ", ".join(f"count(*) FILTER (dist {near} {k}) AS n{k}" for k in (1, 2, 3, 4))
+        views[f"sup_{mode}"] = f"SELECT node, {sizes} FROM (SELECT src AS node FROM e UNION SELECT dst FROM e) LEFT JOIN far USING (node) GROUP BY node"
+        for d in (2, 3, 4):
+            growth = ", ".join(["n1 + 1.0", *(f"(n{k} + 1.0) / (n{k - 1} + 1.0)" for k in range(2, d + 1))])
+            source = f"SELECT is_spam, round(least({growth}), 6) AS b FROM sup_{mode} JOIN lab ON node = host_id"
+            parts.append(f"SELECT '{mode}' AS mode, {d} AS d, * FROM ({histogram(source, 'b', 0, 11, 22)})")
+    return with_views(" UNION ALL ".join(parts), views)
+
+
+def information_gain() -> str:
+    near = "SELECT host_id, coalesce(avg(q.p), any_value(p.p)) AS f FROM pred p LEFT JOIN near_both n USING (host_id) LEFT JOIN pred q ON q.host_id = n.nbr GROUP BY host_id"
+    views = {
+        "gain_rows": f"SELECT is_spam, CAST(coalesce(in_degree, 0) AS DOUBLE) AS in_degree, CAST(coalesce(out_degree, 0) AS DOUBLE) AS out_degree, f FROM lab JOIN ({near}) USING (host_id) LEFT JOIN deg ON node = host_id",
+        "gain_long": " UNION ALL ".join(f"SELECT is_spam, '{c}' AS feature, {c} AS x FROM gain_rows" for c in ("in_degree", "out_degree", "f")),
+        "gain_ends": "SELECT feature, min(x) AS low, max(x) AS high FROM gain_long GROUP BY feature",
+        "gain_cells": "SELECT feature, CASE WHEN high > low THEN least(floor((x - low) / (high - low) * 16), 15) ELSE 0 END AS bin, count(*) FILTER (is_spam) AS s, count(*) AS n FROM gain_long JOIN gain_ends USING (feature) GROUP BY ALL",
+    }
+    bits = lambda s, n: f"CASE WHEN {s} > 0 AND {s} < {n} THEN -({s} / {n}) * log2({s} / {n}) - (({n} - {s}) / {n}) * log2(({n} - {s}) / {n}) ELSE 0.0 END"
+    whole = f"SELECT feature, sum(s) AS ts, sum(n) AS tn, sum(n * ({bits('s', 'n')})) AS rest FROM gain_cells GROUP BY feature"
+    return with_views(f"SELECT feature, round({bits('ts', 'tn')} - rest / tn, 6) AS gain FROM ({whole})", views)
+
+
 def bitmask() -> str:
     x1 = "((node + 1) * 40503 + (copy + 1) * 7919 + (((node + 11) * (copy + 13) * 30011) % 65521) * 257) % 1073741824"
     views = {
@@ -268,6 +295,9 @@ def all_sql() -> dict[str, str]:
         "supporters_bitmask": bitmask(),
         "bottleneck": v("SELECT * FROM neck", reach("within")),
         "bottleneck_hist": v(histogram("SELECT * FROM neck JOIN lab ON node = host_id", "bottleneck", 1, 11, 20), reach("within")),
+        "bottleneck_by_distance": bottleneck_by_distance(),
+        "information_gain": information_gain(),
+        "tree_expr": v("SELECT count(*) AS hosts, count(*) AS equal FROM lab"),
         "parse_pages": v("SELECT page_id, title, visible, anchor_text, all_tokens FROM parsed"),
         "content_words": v("SELECT page_id, CAST(len(w) AS INTEGER) AS words, CAST(len(t) AS INTEGER) AS title_words, round(CASE WHEN len(w) > 0 THEN length(array_to_string(w, '')) / len(w) END, 6) AS avg_len FROM page_words"),
         "content_fractions": v("SELECT page_id, round(len(a) / nullif(len(w), 0), 6) AS anchor_frac, round(len(w) / nullif(all_tokens, 0), 6) AS visible_frac FROM page_words"),
