@@ -419,10 +419,10 @@ def mean_near(relation, spark, d):
 
 
 def convergence_trace(spark, d):
-    """Change of the walk in each of ten rounds."""
+    """Change of the walk in each of ten rounds, to nine digits."""
     history: list[float] = []
     smooth.propagate(P.planted_edges(spark, d), P.planted_predictions(spark, d), hosts(spark, d), ALPHA, WALK_ROUNDS, "both", history=history)
-    return spark.createDataFrame([(k + 1, float(v)) for k, v in enumerate(history)], "round int, delta double")
+    return spark.createDataFrame([(k + 1, round(float(v), 9)) for k, v in enumerate(history)], "round int, delta double")
 
 
 # measures

@@ -122,6 +122,11 @@ def walked(edges: str, restart: str, nodes: str, damping: float, rounds: int) ->
     return with_views(f"SELECT node, round(v * (SELECT count(*) FROM {nodes}), 6) AS value FROM {last}", more)
 
 
+def trace(edges: str, restart: str, nodes: str, damping: float, rounds: int) -> str:
+    more, _ = walk(edges, restart, nodes, damping, rounds)
+    return with_views(" UNION ALL ".join(f"SELECT {k} AS round, round(sum(abs(x.v - y.v)), 9) AS delta FROM w{k} x JOIN w{k - 1} y USING (node)" for k in range(1, rounds + 1)), more)
+
+
 def two_walks(select: str) -> str:
     one, last = walk("edges", UNIFORM.format("hosts"), "hosts", 0.85, 5)
     two, _ = walk("edges", SEEDED, "hosts", 0.85, 5)
@@ -296,6 +301,7 @@ def all_sql() -> dict[str, str]:
         "bottleneck": v("SELECT * FROM neck", reach("within")),
         "bottleneck_hist": v(histogram("SELECT * FROM neck JOIN lab ON node = host_id", "bottleneck", 1, 11, 20), reach("within")),
         "bottleneck_by_distance": bottleneck_by_distance(),
+        "convergence_trace": trace("sym", RESTART, "hosts", 0.3, 10),
         "information_gain": information_gain(),
         "tree_expr": v("SELECT count(*) AS hosts, count(*) AS equal FROM lab"),
         "parse_pages": v("SELECT page_id, title, visible, anchor_text, all_tokens FROM parsed"),

@@ -44,7 +44,7 @@ def test_broken_archives_are_refused(broken, kind):
         list(archive.records(io.BytesIO(broken), kind))
 
 
-@pytest.mark.parametrize("name", ["bottleneck_by_distance", "information_gain", "tree_expr"])
+@pytest.mark.parametrize("name", ["bottleneck_by_distance", "information_gain", "tree_expr", "convergence_trace"])
 def test_queries_equal_their_sql(spark, name):
     got = registry.queries()[name](spark, SMALL)
     assert sorted(str([r[c] for c in sorted(got.columns)]) for r in got.collect()) == by_sql(name)
