@@ -2,7 +2,13 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from collections.abc import Iterator
+from functools import reduce
+
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from hostgraph.functions.columns import ratio
@@ -11,21 +17,110 @@ from hostgraph.sources.tables import cut
 
 #: Fixed value: the correction of probabilistic counting for the lowest zero bit.
 PHI = 0.77351
-
-
-def supporters_exact(edges: DataFrame, d: int = 4, mode: str = "within", limit: int = 5_000_000) -> DataFrame:
-    """``node, n1..nd``; ``within``: at most k links away, ``exact``: k. The sets are quadratic in the worst case, so graphs of more edges than ``limit`` are refused: use the sketches."""
-    own = cut(simple(edges).where("src <> dst"))
-    if own.count() > limit:
-        raise ValueError("too many edges for exact supporters; use supporters_bitmask or supporters_hll")
-    reach = cut(own.select(F.col("dst").alias("node"), F.col("src").alias("by"), F.lit(1).alias("dist")))
-    edge = reach
+#: Edges up to which the graph is sent whole to every task (12 bytes an edge and node or so).
+SEARCH_EDGES = 10_000_000
+#: Pairs of a search's start and a node that one step of a block of searches holds, about.
+BLOCK_PAIRS = 1 << 18
+
+
+def into(own: DataFrame) -> tuple[pa.Array, np.ndarray, np.ndarray]:
+    """The nodes of a simple graph, and for each of them by place where its in-neighbours' places start and what they are."""
+    rows = own.toArrow()
+    src, dst = (rows.column(c).combine_chunks() for c in ("src", "dst"))
+    ids = pa.chunked_array([src, dst], src.type).unique()
+    place = lambda c: pc.index_in(c, value_set=ids).to_numpy().astype(np.int64)
+    links = (place(dst) << 32) + place(src)
+    links.sort()
+    start = np.searchsorted(links, np.arange(len(ids) + 1) << 32)
+    return ids, start, (links & 0xFFFFFFFF).astype(np.int32)
+
+
+def ring_sizes(start: np.ndarray, near: np.ndarray, low: int, high: int, d: int) -> Iterator[np.ndarray]:
+    """For nodes low..high - 1 how many others are at distance 1..d, a row a node, by breadth-first searches of as many nodes at once as about BLOCK_PAIRS pairs allow."""
+    n, size = len(start) - 1, 64
+    while low < high:
+        block = min(size, high - low)
+        edge_of = np.arange(block)
+        bounds, at, most = np.arange(block + 1) * n, np.arange(low, low + block), 1
+        seen = edge_of * n + at
+        out = np.zeros((block, d), np.int64)
+        for k in range(d):
+            fan = start[at + 1] - start[at]
+            total = int(fan.sum())
+            most = max(most, total)
+            if total > 8 * BLOCK_PAIRS and block > 1:
+                break
+            pairs = near[np.repeat(start[at] - np.cumsum(fan) + fan, fan) + np.arange(total)] + np.repeat(edge_of * n, fan)
+            pairs.sort()
+            fresh = np.ones(total, bool)
+            fresh[1:] = pairs[1:] != pairs[:-1]
+            pairs = pairs[fresh]
+            spot = np.searchsorted(pairs, seen)
+            known = spot[pairs[np.minimum(spot, len(pairs) - 1)] == seen] if len(pairs) else spot[:0]
+            pairs = np.delete(pairs, known)
+            out[:, k] = np.diff(np.searchsorted(pairs, bounds))
+            if k + 1 < d:
+                seen = np.sort(np.concatenate([seen, pairs]), kind="stable")
+                edge_of = np.repeat(np.arange(block), out[:, k])
+                at = pairs - edge_of * n
+        else:
+            yield out
+            low += block
+        size = max(1, min(4096, block * BLOCK_PAIRS // most))
+
+
+def rings_by_search(own: DataFrame, d: int) -> DataFrame:
+    """``node, n1..nd`` at each distance: every task gets the whole graph and searches from its share of the nodes."""
+    spark = own.sparkSession
+    ids, start, near = into(own)
+    graph = spark.sparkContext.broadcast((ids, start, near))
+    names = ["node", *(f"n{k}" for k in range(1, d + 1))]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ids, start, near = graph.value
+        for batch in batches:
+            for low, high in zip(*(batch.column(c).to_pylist() for c in ("low", "high")), strict=True):
+                for out in ring_sizes(start, near, low, high, d):
+                    yield pa.RecordBatch.from_arrays([ids.slice(low, len(out)), *(pa.array(c) for c in out.T.copy())], names=names)
+                    low += len(out)
+
+    tasks = 8 * spark.sparkContext.defaultParallelism
+    share = max(1, -(-len(ids) // tasks))
+    low = F.col("id") * share
+    shares = spark.range(0, -(-len(ids) // share), 1, tasks).select(low.alias("low"), F.least(low + share, F.lit(len(ids))).alias("high"))
+    kind = own.schema["src"].dataType.simpleString()
+    return shares.mapInArrow(run, f"node {kind}, " + ", ".join(f"{c} long" for c in names[1:]))
+
+
+def rings_by_rows(own: DataFrame, d: int) -> DataFrame:
+    """The same by joins of one row a pair, for graphs of any size. The last ring is counted only; those before it are stored."""
+    edge = own.select(F.col("dst").alias("node"), F.col("src").alias("by"))
+    rings, seen = [edge], edge
     for k in range(2, d + 1):
-        step = edge.join(own, edge["by"] == own["dst"]).select("node", F.col("src").alias("by"), F.lit(k).alias("dist")).where("node <> by").distinct()
-        edge = cut(step.join(reach, ["node", "by"], "left_anti"))
-        reach = cut(reach.unionByName(edge))
-    near = (lambda k: F.col("dist") <= k) if mode == "within" else (lambda k: F.col("dist") == k)
-    return own.select(F.col("src").alias("node")).union(own.select("dst")).distinct().join(reach, "node", "left").groupBy("node").agg(*(F.count_if(near(k)).alias(f"n{k}") for k in range(1, d + 1)))
+        step = edge.join(own, edge["by"] == own["dst"]).select("node", F.col("src").alias("by")).where("node <> by").distinct()
+        edge = step.join(seen, ["node", "by"], "left_anti")
+        if k < d:
+            edge = cut(edge)
+            seen = seen.unionByName(edge)
+        rings.append(edge)
+    out = own.select(F.col("src").alias("node")).union(own.select("dst")).distinct()
+    for k, ring in enumerate(rings, 1):
+        out = out.join(ring.groupBy("node").agg(F.count("*").alias(f"n{k}")), "node", "left")
+    return out.na.fill(0, [f"n{k}" for k in range(1, d + 1)])
+
+
+def within(rings: DataFrame, d: int) -> DataFrame:
+    """Sizes up to each distance from sizes at it."""
+    return rings.withColumns({f"n{k}": reduce(Column.__add__, (F.col(f"n{j}") for j in range(1, k + 1))) for k in range(1, d + 1)})
+
+
+def supporters_exact(edges: DataFrame, d: int = 4, mode: str = "within") -> DataFrame:
+    """``node, n1..nd``; ``within``: at most k links away, ``exact``: k. The work is that of all searches, quadratic in the worst case; graphs of more than SEARCH_EDGES edges are joined as rows."""
+    own = simple(edges).where("src <> dst")
+    kind = own.select("src").union(own.select("dst")).schema["src"].dataType
+    own = cut(own.select(F.col("src").cast(kind).alias("src"), F.col("dst").cast(kind).alias("dst")))
+    rings = (rings_by_search if own.count() <= SEARCH_EDGES else rings_by_rows)(own, d)
+    return within(rings, d) if mode == "within" else rings
 
 
 def masks(nodes: DataFrame, copies: int) -> DataFrame:
