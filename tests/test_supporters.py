@@ -59,7 +59,7 @@ def test_graphs_of_over_five_million_edges_are_whole(spark):
     assert [tuple(r) for r in got] == [(fan, 2 * fan, n)]
 
 
-@pytest.mark.parametrize("name", ["bottleneck_by_distance", "bottleneck", "bottleneck_hist", "supporters_exact"])
+@pytest.mark.parametrize("name", ["bottleneck_by_distance", "bottleneck", "bottleneck_hist", "supporters_exact", "supporters_ring"])
 def test_supporter_queries_equal_their_sql(spark, monkeypatch, name):
     want = by_sql(name)
     for most in (0, supporters.SEARCH_EDGES):
