@@ -11,6 +11,11 @@ def ratio(a: Column, b: Column) -> Column:
     return F.when(b != 0, a / b)
 
 
+def round_scaled(x: Column, digits: int) -> Column:
+    """x to ``digits`` decimals as the SQL rounds: the double x * 10^digits decides (57.49... for 0.575), while F.round goes by the shortest decimal of x."""
+    return F.round(x * F.lit(10.0**digits), 0) / F.lit(10.0**digits)
+
+
 def f_measure(tpr: Column, precision: Column) -> Column:
     """Harmonic mean, 0 where both are 0."""
     return F.when(tpr + precision > 0, 2 * tpr * precision / (tpr + precision)).otherwise(F.lit(0.0))
