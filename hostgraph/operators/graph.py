@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hostgraph.sources.tables import cut
+from hostgraph.sources.tables import cut, deal
 
 HREF = r'<a\s[^>]*href="([^"]*)"'
 
@@ -24,11 +24,12 @@ def registered_domain(host) -> F.Column:
     return F.substring_index(host, ".", -2)
 
 
-def host_edges(links: DataFrame, page_host: DataFrame, level: str = "host", keep_self: bool = False) -> DataFrame:
-    """Directed edges between the hosts (or registered domains) of linked pages, weighted by links."""
+def host_edges(links: DataFrame, page_host: DataFrame, level: str = "host", keep_self: bool = False, parts: int | None = None) -> DataFrame:
+    """Directed edges between the hosts (or registered domains) of linked pages, weighted by links; ``parts``: partitions of each shuffle, else as Spark likes."""
     key = registered_domain(F.col("host_id")) if level == "domain" else F.col("host_id")
     ends = page_host.select("page_id", key.alias("host_id"))
-    joined = links.join(ends.select(F.col("page_id").alias("src"), F.col("host_id").alias("s")), "src").join(ends.select(F.col("page_id").alias("dst"), F.col("host_id").alias("t")), "dst")
+    left = deal(links, parts, "src").join(ends.select(F.col("page_id").alias("src"), F.col("host_id").alias("s")), "src")
+    joined = deal(left, parts, "dst").join(ends.select(F.col("page_id").alias("dst"), F.col("host_id").alias("t")), "dst")
     if not keep_self:
         joined = joined.where("s <> t")
     return joined.groupBy(F.col("s").alias("src"), F.col("t").alias("dst")).agg(F.count("*").alias("weight"))

@@ -10,6 +10,9 @@ from pyspark.sql import types as T
 
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
 
+#: Input, by Spark's estimate, from which shuffles keep their number of partitions.
+WIDE_BYTES = 64 << 20
+
 EDGES = T.StructType([T.StructField("src", T.LongType()), T.StructField("dst", T.LongType()), T.StructField("weight", T.LongType())])
 LABELS = T.StructType([T.StructField("host_id", T.LongType()), T.StructField("is_spam", T.BooleanType())])
 PREDICTIONS = T.StructType([T.StructField("host_id", T.LongType()), T.StructField("p", T.DoubleType()), T.StructField("fold", T.IntegerType())])
@@ -25,6 +28,17 @@ def spread(df: DataFrame) -> DataFrame:
     return df.repartition(cores) if len(df.inputFiles()) < cores else df
 
 
+def parts_of(df: DataFrame) -> int | None:
+    """For an input of over WIDE_BYTES the session's number of shuffle partitions: adaptive execution would join them into one a core, whose sorts crowd a small heap. None: as it likes."""
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")) if size > WIDE_BYTES else None
+
+
+def deal(df: DataFrame, parts: int | None, *keys: str) -> DataFrame:
+    """Dealt by the keys into that many partitions, which stay as many; None: unchanged."""
+    return df.repartition(parts, *keys) if parts else df
+
+
 def read(spark: SparkSession, path: str, kind: str = "parquet", schema: T.StructType | str | None = None, **options) -> DataFrame:
     """Any of Spark's file sources (gzip text of a raw crawl included); give a schema to spare the inference pass."""
     reader = spark.read.format(kind).options(**options)
