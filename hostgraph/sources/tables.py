@@ -10,8 +10,8 @@ from pyspark.sql import types as T
 
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
 
-#: Input, by Spark's estimate, from which shuffles keep their number of partitions.
-WIDE_BYTES = 64 << 20
+#: Input, by Spark's estimate, from which shuffles keep their number of partitions, and input a partition then.
+WIDE_BYTES, PART_BYTES = 64 << 20, 4 << 20
 
 EDGES = T.StructType([T.StructField("src", T.LongType()), T.StructField("dst", T.LongType()), T.StructField("weight", T.LongType())])
 LABELS = T.StructType([T.StructField("host_id", T.LongType()), T.StructField("is_spam", T.BooleanType())])
@@ -29,9 +29,9 @@ def spread(df: DataFrame) -> DataFrame:
 
 
 def parts_of(df: DataFrame) -> int | None:
-    """For an input of over WIDE_BYTES the session's number of shuffle partitions: adaptive execution would join them into one a core, whose sorts crowd a small heap. None: as it likes."""
+    """For an input of over WIDE_BYTES the partitions of its shuffles, by its size and at least the session's number: one a core, by adaptive execution or a setting for small inputs, has sorts that crowd a small heap. None: as Spark likes."""
     size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-    return int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")) if size > WIDE_BYTES else None
+    return max(int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-size // PART_BYTES)) if size > WIDE_BYTES else None
 
 
 def deal(df: DataFrame, parts: int | None, *keys: str) -> DataFrame:
