@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import re
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
+from functools import wraps
 
 import numpy as np
 import pyarrow as pa
@@ -69,6 +72,28 @@ def text_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return raw[at[0] : at[-1]], at - at[0]
 
 
+def give_back() -> None:
+    """Memory that this process holds and does not use goes back to the system: tables of powers, Arrow's pool and, where the C library can, its heap."""
+    for kind in (Rolling, *Rolling.__subclasses__()):
+        kind._up = kind._down = np.ones(1, np.uint64)
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
+def lean(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """The same function of batches for a task; a Python worker outlives its task, so what that has used is given back at its end."""
+
+    @wraps(run)
+    def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from run(batches)
+        finally:
+            give_back()
+
+    return whole
+
+
 def steps(offsets: np.ndarray, budget: int = STEP_BYTES) -> Iterator[tuple[int, int]]:
     """Runs of rows [i, j) with at most ``budget`` bytes each, at least one row."""
     i, n = 0, len(offsets) - 1

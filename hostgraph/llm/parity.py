@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from hostgraph.llm.common import BYTE_VALUE, IS_SPACE, LOWER, Rolling, bounded, free, mix, steps, stored, text_bytes, word_spans
+from hostgraph.llm.common import BYTE_VALUE, IS_SPACE, LOWER, Rolling, bounded, free, lean, mix, steps, stored, text_bytes, word_spans
 from hostgraph.llm.components import components
 
 LOW = np.uint64(0x9E3779B97F4A7C15)
@@ -169,7 +169,7 @@ def rows_of(docs: DataFrame, width: int, columns: str, make) -> DataFrame:
             for i, j in steps(offsets):
                 yield make(batch, i, j, *shingles(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i], width), seen)
 
-    return docs.mapInArrow(run, columns)
+    return docs.mapInArrow(lean(run), columns)
 
 
 def named(docs: DataFrame, id_column: str, text_column: str, width: int) -> DataFrame:
@@ -239,7 +239,7 @@ def shared_keys(rows: DataFrame) -> DataFrame:
             waiting = batch.slice(tail) if open_end else None
             last, good = (None, False) if open_end else ((key[-1], node[-1]), bool(ok[-1]))
 
-    return rows.sortWithinPartitions("key", F.desc("lower"), "node").mapInArrow(run, "key long, node long, n int, lower boolean")
+    return rows.sortWithinPartitions("key", F.desc("lower"), "node").mapInArrow(lean(run), "key long, node long, n int, lower boolean")
 
 
 def texts_of(docs: DataFrame, nodes: DataFrame, text_column: str, width: int) -> DataFrame:
@@ -291,7 +291,7 @@ def verified(pairs: DataFrame, texts: DataFrame, width: int, percent: int) -> Da
             a, b, linked = zip(*out, strict=True) if out else ((),) * 3
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(linked, pa.bool_())], names=["a", "b", "linked"])
 
-    out = stored(rows.select("a", "node", "member", "z", "size").mapInArrow(run, "a long, b long, linked boolean"))
+    out = stored(rows.select("a", "node", "member", "z", "size").mapInArrow(lean(run), "a long, b long, linked boolean"))
     free(pairs, many, places, nodes)
     return out
 
@@ -351,7 +351,7 @@ def sketched(texts: DataFrame, nodes: DataFrame, width: int, percent: int) -> Da
                 held = [pa.array(bit_sketches(value, bounds, percent, lower), pa.binary()) for lower in (True, False)]
                 yield pa.RecordBatch.from_arrays([batch.column("node").slice(i, j - i), *held], names=["node", "low", "up"])
 
-    return texts.join(nodes, "node", "left_semi").mapInArrow(run, "node long, low binary, up binary")
+    return texts.join(nodes, "node", "left_semi").mapInArrow(lean(run), "node long, low binary, up binary")
 
 
 def close_pairs(rows: DataFrame, sketches: DataFrame, percent: int, forest: bool) -> DataFrame:
@@ -383,7 +383,7 @@ def close_pairs(rows: DataFrame, sketches: DataFrame, percent: int, forest: bool
         if waiting is not None:
             yield packed(waiting.column("key").to_numpy()[:1], [found(waiting, plan, forest)])
 
-    out = stored(held.repartition("key", "u", "v").sortWithinPartitions("key", "u", "v").mapInArrow(run, "key long, a long, b long"))
+    out = stored(held.repartition("key", "u", "v").sortWithinPartitions("key", "u", "v").mapInArrow(lean(run), "key long, a long, b long"))
     free(many)
     return out
 

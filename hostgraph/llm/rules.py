@@ -18,7 +18,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hostgraph.llm.common import IS_SPACE, per_row, steps, stored, text_bytes
+from hostgraph.llm.common import IS_SPACE, lean, per_row, steps, stored, text_bytes
 from hostgraph.llm.textstats import IS_POINT, IS_SYMBOL, Words
 
 ORDER, END, BLANK = 4, 0x0A, 0x20
@@ -98,7 +98,7 @@ def count_grams(body: DataFrame) -> DataFrame:
             key, n = summed(parts)
             yield pa.RecordBatch.from_arrays([pa.array([name], pa.string()).take(pa.array(np.zeros(len(key), np.int64))), pa.array(key, pa.int64()), pa.array(n, pa.int64())], names=["lang", "key", "n"])
 
-    return body.select("lang", "body").mapInArrow(run, "lang string, key long, n long").groupBy("lang", "key").agg((F.sum("n") - 1).alias("n")).where("n > 0")
+    return body.select("lang", "body").mapInArrow(lean(run), "lang string, key long, n long").groupBy("lang", "key").agg((F.sum("n") - 1).alias("n")).where("n > 0")
 
 
 def discounts(counts: np.ndarray) -> np.ndarray:
@@ -305,7 +305,7 @@ def scored(body: DataFrame, models: dict[str, KneserNey], carried: list[str], ru
 
     kinds = [f"`{x}` {body.schema[x].dataType.simpleString()}" for x in carried]
     more = [*(f"{c} long" for c in COUNTS), "base_failed boolean", "lang string", "length_class int"] if rules else []
-    return body.mapInArrow(run, ", ".join(kinds if bands is not None else [*kinds, "surprise double, symbols long", *more]))
+    return body.mapInArrow(lean(run), ", ".join(kinds if bands is not None else [*kinds, "surprise double, symbols long", *more]))
 
 
 class Bands:
