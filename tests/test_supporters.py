@@ -90,3 +90,11 @@ def test_partitions_of_large_inputs_grow_with_them(spark, monkeypatch):
     assert parts == -(-size // (1 << 14)) > 4
     assert wide._jdf.queryExecution().executedPlan().toString().count(f", {parts}), REPARTITION_BY_NUM") == 3
     assert sorted(map(tuple, wide.collect())) == want
+
+
+@pytest.mark.parametrize("name", ["bottleneck_hist"])
+def test_supporter_queries_of_large_inputs_equal_their_sql(spark, monkeypatch, name):
+    monkeypatch.setattr(tables, "WIDE_BYTES", 0)
+    monkeypatch.setattr(tables, "PART_BYTES", 1 << 14)
+    got = registry.queries()[name](spark, SMALL)
+    assert sorted(str([r[c] for c in sorted(got.columns)]) for r in got.collect()) == by_sql(name)
