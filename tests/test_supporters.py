@@ -92,7 +92,7 @@ def test_partitions_of_large_inputs_grow_with_them(spark, monkeypatch):
     assert sorted(map(tuple, wide.collect())) == want
 
 
-@pytest.mark.parametrize("name", ["bottleneck_hist"])
+@pytest.mark.parametrize("name", ["bottleneck_hist", "supporters_ring"])
 def test_supporter_queries_of_large_inputs_equal_their_sql(spark, monkeypatch, name):
     monkeypatch.setattr(tables, "WIDE_BYTES", 0)
     monkeypatch.setattr(tables, "PART_BYTES", 1 << 14)
