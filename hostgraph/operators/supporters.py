@@ -19,17 +19,29 @@ from hostgraph.sources.tables import cut
 PHI = 0.77351
 #: Edges up to which the graph is sent whole to every task (12 bytes an edge and node or so).
 SEARCH_EDGES = 10_000_000
+#: Edges that the driver collects at once, about.
+COLLECT_EDGES = 1 << 20
 #: Pairs of a search's start and a node that one step of a block of searches holds, about.
 BLOCK_PAIRS = 1 << 18
 
 
-def into(own: DataFrame) -> tuple[pa.Array, np.ndarray, np.ndarray]:
-    """The nodes of a simple graph, and for each of them by place where its in-neighbours' places start and what they are."""
-    rows = own.toArrow()
-    src, dst = (rows.column(c).combine_chunks() for c in ("src", "dst"))
-    ids = pa.chunked_array([src, dst], src.type).unique()
-    place = lambda c: pc.index_in(c, value_set=ids).to_numpy().astype(np.int64)
-    links = (place(dst) << 32) + place(src)
+def into(*parts: DataFrame) -> tuple[pa.Array, np.ndarray, np.ndarray]:
+    """The nodes of a simple graph, given as parts of its edges, and for each of them by place where its in-neighbours' places start and what they are. Parts are collected and coded one at a time."""
+    coded = []
+    for part in parts:
+        rows = part.toArrow()
+        ends = [rows.column(c) for c in ("src", "dst")]
+        ids = pa.chunked_array([x for end in ends for x in end.chunks], ends[0].type).unique()
+        coded.append((ids, *(pc.index_in(end, value_set=ids).to_numpy() for end in ends)))
+        del rows, ends
+        pa.default_memory_pool().release_unused()
+    ids = pa.chunked_array([x for x, _, _ in coded]).unique()
+    links, at = np.empty(sum(len(src) for _, src, _ in coded), np.int64), 0
+    while coded:
+        own, src, dst = coded.pop()
+        place = pc.index_in(own, value_set=ids).to_numpy().astype(np.int64)
+        links[at : at + len(src)] = (place[dst] << 32) + place[src]
+        at += len(src)
     links.sort()
     start = np.searchsorted(links, np.arange(len(ids) + 1) << 32)
     return ids, start, (links & 0xFFFFFFFF).astype(np.int32)
@@ -69,10 +81,11 @@ def ring_sizes(start: np.ndarray, near: np.ndarray, low: int, high: int, d: int)
         size = max(1, min(4096, block * BLOCK_PAIRS // most))
 
 
-def rings_by_search(own: DataFrame, d: int) -> DataFrame:
+def rings_by_search(own: DataFrame, d: int, edges: int) -> DataFrame:
     """``node, n1..nd`` at each distance: every task gets the whole graph and searches from its share of the nodes."""
     spark = own.sparkSession
-    ids, start, near = into(own)
+    n = -(-edges // COLLECT_EDGES)
+    ids, start, near = into(*(own.where(F.pmod(F.xxhash64("src", "dst"), F.lit(n)) == k) for k in range(n)) if n > 1 else (own,))
     graph = spark.sparkContext.broadcast((ids, start, near))
     names = ["node", *(f"n{k}" for k in range(1, d + 1))]
 
@@ -119,7 +132,8 @@ def supporters_exact(edges: DataFrame, d: int = 4, mode: str = "within") -> Data
     own = simple(edges).where("src <> dst")
     kind = own.select("src").union(own.select("dst")).schema["src"].dataType
     own = cut(own.select(F.col("src").cast(kind).alias("src"), F.col("dst").cast(kind).alias("dst")))
-    rings = (rings_by_search if own.count() <= SEARCH_EDGES else rings_by_rows)(own, d)
+    n = own.count()
+    rings = rings_by_search(own, d, n) if n <= SEARCH_EDGES else rings_by_rows(own, d)
     return within(rings, d) if mode == "within" else rings
 
 

@@ -6,6 +6,7 @@ from pathlib import Path
 import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
+from pyspark.sql.classic.dataframe import DataFrame
 from test_additions import SMALL, by_sql
 
 from hostgraph.operators import supporters
@@ -98,3 +99,13 @@ def test_supporter_queries_of_large_inputs_equal_their_sql(spark, monkeypatch, n
     monkeypatch.setattr(tables, "PART_BYTES", 1 << 14)
     got = registry.queries()[name](spark, SMALL)
     assert sorted(str([r[c] for c in sorted(got.columns)]) for r in got.collect()) == by_sql(name)
+
+
+@pytest.mark.parametrize("name", ["bottleneck_hist"])
+def test_the_driver_collects_a_graph_in_parts(spark, monkeypatch, name):
+    sizes, collect = [], DataFrame.toArrow
+    monkeypatch.setattr(supporters, "COLLECT_EDGES", 100, raising=False)
+    monkeypatch.setattr(DataFrame, "toArrow", lambda self: sizes.append((rows := collect(self)).num_rows) or rows)
+    got = registry.queries()[name](spark, SMALL)
+    assert sorted(str([r[c] for c in sorted(got.columns)]) for r in got.collect()) == by_sql(name)
+    assert sum(sizes) > 800 and max(sizes) < 200
