@@ -14,7 +14,7 @@ from itertools import chain
 
 import numpy as np
 
-from hostgraph.llm.common import Rolling, mix, split_mix
+from hostgraph.llm.common import CACHES, Rolling, mix, split_mix
 
 LETTER, NUMBER, SPACE, OTHER = 0, 1, 2, 3
 #: The code points of Unicode's White_Space property.
@@ -183,6 +183,9 @@ def encoder(path: str) -> Encoder:
     return Encoder(path)
 
 
+CACHES["encoder"] = encoder.cache_clear
+
+
 def tokenizer_path(name: str) -> str:
     from hostgraph import _tokenizer_assets
 

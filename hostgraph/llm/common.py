@@ -20,6 +20,8 @@ from hostgraph.sources.tables import shared_folder, spread
 STEP_BYTES = 1 << 20
 #: Rows of ids that may be broadcast.
 BROADCAST_ROWS = 2_000_000
+#: By name, what drops a cache that a Python worker keeps from task to task.
+CACHES: dict[str, Callable[[], None]] = {}
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -72,8 +74,11 @@ def text_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return raw[at[0] : at[-1]], at - at[0]
 
 
-def give_back() -> None:
-    """Memory that this process holds and does not use goes back to the system: tables of powers, Arrow's pool and, where the C library can, its heap."""
+def give_back(keep: str = "") -> None:
+    """Memory that this process holds and does not use goes back to the system: caches but the one to keep, tables of powers, Arrow's pool and, where the C library can, its heap."""
+    for name, drop in CACHES.items():
+        if name != keep:
+            drop()
     for kind in (Rolling, *Rolling.__subclasses__()):
         kind._up = kind._down = np.ones(1, np.uint64)
     pa.default_memory_pool().release_unused()
@@ -81,15 +86,16 @@ def give_back() -> None:
         ctypes.CDLL(None).malloc_trim(0)
 
 
-def lean(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
-    """The same function of batches for a task; a Python worker outlives its task, so what that has used is given back at its end."""
+def lean(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], keep: str = "") -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """The same function of batches for a task; a Python worker outlives its task, so what another's has left is given back before it and what its own has used at its end, but for one cache."""
 
     @wraps(run)
     def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        give_back(keep)
         try:
             yield from run(batches)
         finally:
-            give_back()
+            give_back(keep)
 
     return whole
 

@@ -19,7 +19,7 @@ from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hostgraph.llm.common import BYTE_VALUE, IS_ALNUM, LOWER, Rolling, mix, steps, stored, text_bytes, word_spans
+from hostgraph.llm.common import BYTE_VALUE, IS_ALNUM, LOWER, Rolling, lean, mix, steps, stored, text_bytes, word_spans
 
 #: Benchmark text that one broadcast may hold. A larger benchmark is searched in several passes of this size.
 PATTERN_BYTES = 16 << 20
@@ -161,7 +161,7 @@ def scan(docs: DataFrame, searches: list[WuManber], carried: str) -> tuple[DataF
                     names=[*names, "n_words", "hits", "items"],
                 )
 
-    return docs.mapInArrow(run, f"{carried}, n_words long, {FOUND}"), spec
+    return docs.mapInArrow(lean(run), f"{carried}, n_words long, {FOUND}"), spec
 
 
 def find_contamination(docs: DataFrame, benchmark: DataFrame, *, id_column: str = "doc_id", text_column: str = "text", item_column: str = "item_id", item_text: str = "text", window: int = 10, pattern_bytes: int = PATTERN_BYTES, keep: list[str] | None = None) -> DataFrame:

@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from hostgraph.llm.bpe import encoder
-from hostgraph.llm.common import steps, stored, text_bytes
+from hostgraph.llm.common import lean, steps, stored, text_bytes
 
 #: Pieces that one task ranks at most on average, and the least number of tasks that share a length.
 RANKED, SALTS = 1 << 20, 64
@@ -127,7 +127,7 @@ def tokenized(docs: DataFrame, path: str, end_id: int, id_column: str, text_colu
                 names = ["doc_id", "piece", "start", "length", "ids_crc32"]
                 yield pa.RecordBatch.from_arrays(arrays + [pa.array(coded, pa.binary())] * with_ids, names=names + ["ids"] * with_ids)
 
-    return body.mapInArrow(run, f"doc_id {kind}, piece int, start long, length long, ids_crc32 long" + ", ids binary" * with_ids)
+    return body.mapInArrow(lean(run, "encoder"), f"doc_id {kind}, piece int, start long, length long, ids_crc32 long" + ", ids binary" * with_ids)
 
 
 def ranked(pieces: DataFrame, salts: int) -> DataFrame:
@@ -164,7 +164,7 @@ def pack(docs: DataFrame, path: str, *, end_id: int = 2, capacity: int = 1024, i
     columns = ["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset", *["ids"] * with_ids]
     full = pieces.where(F.col("length") == capacity).withColumns({"sequence_id": -1 - F.monotonically_increasing_id(), "offset": F.lit(0).cast("long")})
     schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in order.schema if f.name != "nth")
-    return order.mapInArrow(place, f"{schema}, sequence_id long, offset long").select(columns).unionByName(full.select(columns))
+    return order.mapInArrow(lean(place), f"{schema}, sequence_id long, offset long").select(columns).unionByName(full.select(columns))
 
 
 def lookup(plan: Plan, capacity: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:

@@ -24,8 +24,10 @@ from hostgraph.llm.textstats import IS_POINT, IS_SYMBOL, Words
 ORDER, END, BLANK = 4, 0x0A, 0x20
 #: Keys of the highest order that one broadcast may hold; further ones take further passes.
 ENTRIES = 1 << 22
+#: Bytes of text of one step, which holds arrays of many times that size.
+STEP_BYTES = 1 << 18
 #: Keys that a task gathers before it sums them up.
-GATHERED = 1 << 22
+GATHERED = 1 << 20
 #: Width of a band, in robust standard deviations of the log-perplexity around its median, by language and length class.
 BELOW, ABOVE = 4.0, 6.0
 #: Groups with fewer documents than this use the band of the nearest wider group.
@@ -66,7 +68,7 @@ def by_language(batch: pa.RecordBatch) -> Iterator[tuple[str, np.ndarray, np.nda
     for name in pc.unique(lang).to_pylist():
         rows = np.flatnonzero(pc.equal(lang, name).to_numpy(zero_copy_only=False))
         data, offsets = text_bytes(batch.column("body").take(pa.array(rows)))
-        for i, j in steps(offsets):
+        for i, j in steps(offsets, STEP_BYTES):
             yield name, rows[i:j], data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i]
 
 
